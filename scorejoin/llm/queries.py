@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, near_dup, pii, quality_rules, url_filter
+from . import decontaminate, near_dup, packing, pii, quality_rules, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -27,12 +27,16 @@ def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.find(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
 
+def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(_table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict:
-    return {"op1_near_dup": op1_near_dup, "op2_url_filter": op2_url_filter, "op6_pii": op6_pii, "op8_decontaminate": op8_decontaminate, "op10_quality_rules": op10_quality_rules}
+    return {"op1_near_dup": op1_near_dup, "op2_url_filter": op2_url_filter, "op6_pii": op6_pii, "op8_decontaminate": op8_decontaminate, "op9_packing": op9_packing, "op10_quality_rules": op10_quality_rules}
 
 
 def oracle_sql() -> dict[str, str]:
