@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, near_dup, packing, pii, quality_rules, url_filter
+from . import decontaminate, license_scan, near_dup, packing, pii, quality_model, quality_rules, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -19,10 +19,19 @@ def op2_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge(_table(spark, sf_dir, "pages"))
 
 
+def op3_quality_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    return quality_model.score(docs, quality_model.train(docs, quality_model.grades(_table(spark, sf_dir, "labels"))))
+
+
 def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(_table(spark, sf_dir, "documents"))
 
 
+def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.find(_table(spark, sf_dir, "documents"))
+
+
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.find(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
@@ -36,7 +45,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_near_dup": op1_near_dup, "op2_url_filter": op2_url_filter, "op6_pii": op6_pii, "op8_decontaminate": op8_decontaminate, "op9_packing": op9_packing, "op10_quality_rules": op10_quality_rules}
+    return {"op1_near_dup": op1_near_dup, "op2_url_filter": op2_url_filter, "op3_quality_model": op3_quality_model, "op6_pii": op6_pii, "op7_license_scan": op7_license_scan, "op8_decontaminate": op8_decontaminate, "op9_packing": op9_packing, "op10_quality_rules": op10_quality_rules}
 
 
 def oracle_sql() -> dict[str, str]:
