@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, license_scan, near_dup, packing, pii, ppm, quality_model, quality_rules, url_filter
+from . import decontaminate, license_scan, near_dup, packing, pii, ppm, quality_model, quality_rules, token_store, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -28,6 +28,10 @@ def op4_ppm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ppm.score(_table(spark, sf_dir, "documents"))
 
 
+def op5_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_store.read(token_store.write(_table(spark, sf_dir, "documents")))
+
+
 def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(_table(spark, sf_dir, "documents"))
 
@@ -49,7 +53,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_near_dup": op1_near_dup, "op2_url_filter": op2_url_filter, "op3_quality_model": op3_quality_model, "op4_ppm_score": op4_ppm_score, "op6_pii": op6_pii, "op7_license_scan": op7_license_scan, "op8_decontaminate": op8_decontaminate, "op9_packing": op9_packing, "op10_quality_rules": op10_quality_rules}
+    return {"op1_near_dup": op1_near_dup, "op2_url_filter": op2_url_filter, "op3_quality_model": op3_quality_model, "op4_ppm_score": op4_ppm_score, "op5_token_store": op5_token_store, "op6_pii": op6_pii, "op7_license_scan": op7_license_scan, "op8_decontaminate": op8_decontaminate, "op9_packing": op9_packing, "op10_quality_rules": op10_quality_rules}
 
 
 def oracle_sql() -> dict[str, str]:
