@@ -63,7 +63,8 @@ class PointSet:
         return len(self.coords)
 
     def _valid(self) -> Column:
-        ok = F.col(self.p).cast("double").between(0.0, 1.0) & (F.col(self.p).cast("double") > 0)
+        p = F.col(self.p) if dict(self.df.dtypes)[self.p] == "double" else F.col(self.p).cast("double")
+        ok = (p > 0) & (p <= 1)
         for c in self.coords:
             ok = ok & F.col(c).isNotNull() & ~F.isnan(F.col(c).cast("double"))
         return ok & F.col(self.id).isNotNull()
