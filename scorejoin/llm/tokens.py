@@ -8,14 +8,14 @@ the result is what the library gives for the whole text.
 from __future__ import annotations
 
 import os
-from itertools import chain
+from array import array
 
 import numpy as np
 import regex
 
 VOCABULARY = "byte_bpe_50k.json"
-#: Remembered pieces of a worker; beyond it the memory starts anew. About 100 MB.
-MEMORY = 300_000
+#: Remembered words of a worker; beyond it the memory starts anew. About 250 MB.
+MEMORY = 1_000_000
 
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
@@ -25,7 +25,12 @@ def vocabulary_path(name: str = VOCABULARY) -> str:
 
 
 class Encoder:
-    """Encodes texts; ``end`` is appended to each."""
+    """Encodes texts; ``end`` is appended to each.
+
+    The pattern always cuts before a space between two words and on both sides of a line feed
+    between two words. A text whose white space is just that is cut there, each word is looked up
+    with its space; any other text is cut by the pattern itself.
+    """
 
     def __init__(self, path: str | None = None, end: int = 0):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -35,19 +40,72 @@ class Encoder:
         self.model = Tokenizer.from_file(path or vocabulary_path())
         self.model.encode_special_tokens = True
         self.pieces = regex.compile(_tokenizer_assets.PATTERN).findall
-        self.end, self.known = [end], {}
+        self.spaced: dict[str, bytes] = {}
+        self.plain: dict[str, bytes] = {}
+        self.end, self.feed = array("I", [end]).tobytes(), self._ids(["\n"])[0]
+        self.leads = np.zeros(1 + max(self.model.get_vocab().values()), dtype=bool)
+        for token, i in self.model.get_vocab().items():
+            self.leads[i] = token.startswith("\u0120")
+
+    def _ids(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text as 32-bit numbers in a row; bytes join fast and are not traced."""
+        return [array("I", e.ids).tobytes() for e in self.model.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _spaced_ids(self, words: list[str]) -> list[bytes]:
+        """The ids of each word with a space before it. Many words are encoded as one text: a token
+        begins with a space exactly where a word begins."""
+        out: list[bytes] = []
+        for at in range(0, len(words), 4096):
+            part = words[at : at + 4096]
+            ids = np.array(self.model.encode_batch_fast([" " + " ".join(part)], add_special_tokens=False)[0].ids, dtype=np.uint32)
+            cut = np.flatnonzero(self.leads[ids])
+            if len(cut) != len(part):
+                out += self._ids([" " + w for w in part])
+                continue
+            raw, ends = ids.tobytes(), [*(4 * cut).tolist(), 4 * len(ids)]
+            out += [raw[i:j] for i, j in zip(ends, ends[1:])]
+        return out
+
+    def _learn(self, spaced: set[str], plain: set[str]) -> None:
+        if len(self.spaced) + len(self.plain) > MEMORY:
+            self.spaced, self.plain = {}, {}
+        fresh = list(spaced.difference(self.spaced))
+        self.spaced.update(zip(fresh, self._spaced_ids(fresh)))
+        fresh = list(plain.difference(self.plain))
+        self.plain.update(zip(fresh, self._ids(fresh)))
 
     def __call__(self, texts: list[str | None]) -> list[np.ndarray]:
         """An array of ids for each text; a null text is empty and has the end id alone."""
         out = []
         for at in range(0, len(texts), 256):
-            split = [self.pieces(t) if t else [] for t in texts[at : at + 256]]
-            if len(self.known) > MEMORY:
-                self.known.clear()
-            fresh = list(set(chain.from_iterable(split)).difference(self.known))
-            self.known.update(zip(fresh, (e.ids for e in self.model.encode_batch_fast(fresh, add_special_tokens=False))))
-            get = self.known.__getitem__
-            out += [np.fromiter(chain(chain.from_iterable(map(get, s)), self.end), dtype=np.uint32) for s in split]
+            cut: list[tuple[list[str], list[int] | None]] = []
+            spaced: set[str] = set()
+            plain: set[str] = set()
+            for t in texts[at : at + 256]:
+                words = t.split() if t else []
+                if words and len(" ".join(words)) == len(t) and t.count(" ") + t.count("\n") == len(words) - 1:
+                    starts = [0]
+                    for line in t.split("\n"):
+                        starts.append(starts[-1] + line.count(" ") + 1)
+                    plain.update(words[i] for i in starts[:-1])
+                    spaced.update(words)
+                    cut.append((words, starts))
+                else:
+                    words = self.pieces(t) if t else []
+                    plain.update(words)
+                    cut.append((words, None))
+            self._learn(spaced, plain)
+            first, rest = self.plain.__getitem__, self.spaced.__getitem__
+            for words, starts in cut:
+                if starts is None:
+                    parts = [*map(first, words), self.end]
+                else:
+                    parts = list(map(rest, words))
+                    parts[0] = first(words[0])
+                    for i in starts[1:-1]:
+                        parts[i] = self.feed + first(words[i])
+                    parts.append(self.end)
+                out.append(np.frombuffer(b"".join(parts), dtype=np.uint32))
         return out
 
 
