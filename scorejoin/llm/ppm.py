@@ -267,7 +267,7 @@ def score(docs: DataFrame, p: Ppm = Ppm()) -> DataFrame:
                 of = np.concatenate((w.rows, np.arange(j - i)))
                 at = np.minimum(np.searchsorted(hot_h, hashes), max(len(hot_h) - 1, 0))
                 known = hot_h[at] == hashes if len(hot_h) else np.zeros(len(hashes), bool)
-                base = np.bincount(of[known], hot_log[at[known]], minlength=j - i)
+                base = np.bincount(of[known], hot_log[at[known]], minlength=j - i).astype(float)
                 cold, cold_of = hashes[~known], of[~known]
                 turn = np.argsort(cold_of, kind="stable")
                 ends = np.concatenate(([0], np.cumsum(np.bincount(cold_of, minlength=j - i)))).astype(np.int32)

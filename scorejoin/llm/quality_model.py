@@ -153,7 +153,7 @@ def score(docs: DataFrame, model: Model, g: Grading = Grading()) -> DataFrame:
             data, offs = tk.text_bytes(batch.column(1))
             for i, j in tk.steps(offs):
                 rows, cols = features(data[offs[i] : offs[j]], offs[i : j + 1] - offs[i], g.bits)
-                s = np.bincount(rows, m.weights[cols], minlength=j - i)
+                s = np.bincount(rows, m.weights[cols], minlength=j - i).astype(float)
                 tails = m.tails(s)
                 chance = np.concatenate((np.ones((j - i, 1)), tails), axis=1) - np.concatenate((tails, np.zeros((j - i, 1))), axis=1)
                 out = [s, tails.sum(axis=1), chance[:, 0], tails[:, -1], chance.argmax(axis=1).astype(np.int32), tails[:, -1] >= g.least_top]
