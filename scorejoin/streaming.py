@@ -25,14 +25,19 @@ def stream_static(static_a: DataFrame, stream_b: DataFrame, params: ScoreParams,
 
 def stream_interval(stream_a: DataFrame, stream_b: DataFrame, params: ScoreParams, tau: float, unit_seconds: float = 3600.0, late: str = "10 minutes") -> DataFrame:
     """Two streams (a_id, a_ts, a_p) and (b_id, b_ts, b_p) whose coordinate is event time: no partner is
-    farther than ln(lam / tau) / lam units, so a row's state goes when the watermark has passed that."""
+    farther than ln(lam / tau) / lam units, so a row's state goes when the watermark has passed that. Rows
+    meet by cells of time that are twice as wide: a row of the first stream is in at most two."""
     check_tau(tau)
     far = max(widest_reach(params.lam, tau), 0.0) * unit_seconds + 1
+    half = int(far) + 1
+    cell = lambda micros: F.floor(micros / F.lit(2_000_000 * half)).cast("long")
+    at = F.unix_micros("a_ts")
     a = stream_a.where(can_match(F.col("a_p"), params.lam, tau)).withWatermark("a_ts", late)
-    b = stream_b.where(can_match(F.col("b_p"), params.lam, tau)).withWatermark("b_ts", late)
-    span = F.expr(f"interval {int(far) + 1} seconds")
+    a = a.withColumn("a_cell", F.explode(F.sequence(cell(at - 1_000_000 * half), cell(at + 1_000_000 * half))))
+    b = stream_b.where(can_match(F.col("b_p"), params.lam, tau)).withWatermark("b_ts", late).withColumn("b_cell", cell(F.unix_micros("b_ts")))
+    span = F.expr(f"interval {half} seconds")
     gap = F.abs(F.unix_micros("a_ts") - F.unix_micros("b_ts")) / F.lit(1e6 * unit_seconds)
-    met = a.join(b, (F.col("b_ts") >= F.col("a_ts") - span) & (F.col("b_ts") <= F.col("a_ts") + span))
+    met = a.join(b, (F.col("a_cell") == F.col("b_cell")) & (F.col("b_ts") >= F.col("a_ts") - span) & (F.col("b_ts") <= F.col("a_ts") + span))
     out = met.withColumn("distance", gap).withColumn("score", point_score(F.col("a_p"), F.col("b_p"), F.col("distance"), params.lam))
     return out.where(F.col("score") >= tau).select(*RESULT, "a_ts", "b_ts")
 
