@@ -145,10 +145,10 @@ def _kernel_pairs(a: PointSet, b: PointSet, params: ScoreParams, tau: float, ker
     return pa.groupBy(*keys).cogroup(pb.groupBy(*keys)).applyInPandas(run, schema)
 
 
-def sweep_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str = "block", stripe: float = 1.0, maxima=(1.0, 1.0), exact: bool = True) -> DataFrame:
+def sweep_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str = "block", stripe: float = 16.0, maxima=(1.0, 1.0), exact: bool = True) -> DataFrame:
     """The sweep in stripes (cells in two and more dimensions) at least as wide as the widest base:
-    each point of the second set is in one, each of the first in those its base touches. ``exact``
-    off leaves a kernel's candidates unchecked (for the faulty variant)."""
+    each point of the second set is in one, each of the first in those its base touches. ``stripe``
+    times that width is taken: wider ones mean fewer, larger kernel calls. ``exact`` off leaves a kernel's candidates unchecked (for the faulty variant)."""
     check_tau(tau)
     if _empty(params, tau, maxima):
         return _nothing(a)
@@ -175,7 +175,7 @@ def sweep_join_nd(a, b, params, tau, dims: int | None = None, **kw) -> DataFrame
 
 def kernel_counters(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, maxima=(1.0, 1.0)) -> DataFrame:
     """(counter, amount): what the kernels of all cells have counted."""
-    pairs = _kernel_pairs(a, b, params, tau, kernel, 1.0, maxima)
+    pairs = _kernel_pairs(a, b, params, tau, kernel, 16.0, maxima)
     return pairs.where("counter IS NOT NULL").groupBy("counter").agg(F.sum("amount").cast("long").alias("amount"))
 
 
