@@ -41,26 +41,26 @@ def path_codes(df: DataFrame, side: str, dims: int, box: list[tuple[float, float
     return df.withColumn(f"{side}_code", code)
 
 
-def _parent(code: Column, axes: int, depth: int) -> Column:
-    """The code with the last bit of every axis dropped (codes of one level keep the same layout)."""
+def _parent(code: Column, axes: int, depth: int, up: int = 1) -> Column:
+    """The code with the last ``up`` bits of every axis dropped (all levels keep the same layout)."""
     out = F.lit(0).cast("long")
     for i in range(axes):
         part = F.shiftrightunsigned(code, depth * (axes - 1 - i)).bitwiseAND(F.lit((1 << depth) - 1).cast("long"))
-        out = F.shiftleft(out, depth).bitwiseOR(F.shiftright(part, 1))
+        out = F.shiftleft(out, depth).bitwiseOR(F.shiftright(part, up))
     return out
 
 
 def level_cells(df: DataFrame, side: str, dims: int, depth: int) -> list[DataFrame]:
     """Boxes of each level from the root down: code, parent, rows, tight bounds. The points are
-    summarised once, coarser levels are made from finer ones."""
+    summarised once and stored, coarser levels are made from that small table."""
     axes = dims + 1
     names = [*(f"{i}" for i in range(dims)), "p"]
     source = {**{f"{i}": f"{side}{i}" for i in range(dims)}, "p": f"{side}_p"}
     low = stored(df.groupBy(f"{side}_code").agg(F.count("*").alias("n"), *(f(source[x]).alias(f"{e}{x}") for x in names for e, f in (("lo", F.min), ("hi", F.max)))).withColumnRenamed(f"{side}_code", "code"), "cells")
     levels = [low]
-    for _ in range(depth):
-        up = levels[-1].withColumn("code", _parent(F.col("code"), axes, depth)).groupBy("code").agg(F.sum("n").alias("n"), *(f(f"{e}{x}").alias(f"{e}{x}") for x in names for e, f in (("lo", F.min), ("hi", F.max))))
-        levels.append(stored(up, "cells"))
+    for k in range(1, depth + 1):
+        up = low.withColumn("code", _parent(F.col("code"), axes, depth, k)).groupBy("code").agg(F.sum("n").alias("n"), *(f(f"{e}{x}").alias(f"{e}{x}") for x in names for e, f in (("lo", F.min), ("hi", F.max))))
+        levels.append(up)
     return [x.withColumn("parent", _parent(F.col("code"), axes, depth)).select(*(F.col(c).alias(f"{side}_{c}") for c in ("code", "parent", "n", *(f"{e}{x}" for x in names for e in ("lo", "hi"))))) for x in reversed(levels)]
 
 
@@ -112,9 +112,7 @@ def _leaf_join(ca: DataFrame, cb: DataFrame, leaves: DataFrame, dims: int, param
     levels = [r.level for r in leaves.select("level").distinct().collect()]
     parts = []
     for level in levels:
-        own_a, own_b = F.col("a_code"), F.col("b_code")
-        for _ in range(depth - level):
-            own_a, own_b = _parent(own_a, dims + 1, depth), _parent(own_b, dims + 1, depth)
+        own_a, own_b = (_parent(F.col(f"{s}_code"), dims + 1, depth, depth - level) for s in "ab")
         here = leaves.where(F.col("level") == level).select("a_code", "b_code")
         met = ca.withColumn("a_code", own_a).join(here, "a_code").join(cb.withColumn("b_code", own_b), "b_code")
         parts.append(scored(met, dims, params).where(F.col("score") >= F.lit(tau)).select(*RESULT))
