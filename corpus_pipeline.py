@@ -35,8 +35,9 @@ def _pii(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def _pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The pieces of the documents and their places in sequences."""
-    return packing.pack(docs)
+    """The pieces of the documents and their places in sequences. Workers still hold what earlier
+    stages needed, so the encoder remembers fewer words than it does alone."""
+    return packing.pack(docs, memory=300_000)
 
 
 STAGES = [("quality classifier", _quality), ("near-duplicates", _near_dup), ("benchmark decontamination", _decontaminate), ("personal data", _pii), ("packing", _pack)]

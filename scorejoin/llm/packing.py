@@ -42,11 +42,11 @@ class Packing:
     bucket_rows: int = 20_000
 
 
-def pieces(docs: DataFrame, p: Packing, vocabulary: str | None = None) -> DataFrame:
+def pieces(docs: DataFrame, p: Packing, vocabulary: str | None = None, memory: int = tokens.MEMORY) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 of every piece of every document."""
 
     def run(batches):
-        encode = tokens.encoder(vocabulary)
+        encode = tokens.encoder(vocabulary, memory=memory)
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
@@ -218,6 +218,7 @@ def place(made: DataFrame, p: Packing = Packing()) -> DataFrame:
     return put.withColumn("offset", F.sum("length").over(ahead) - F.col("length")).drop("slot")
 
 
-def pack(docs: DataFrame, p: Packing = Packing(), vocabulary: str | None = None) -> DataFrame:
-    """One row per piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset."""
-    return place(materialize(pieces(docs, p, vocabulary), "pieces"), p)
+def pack(docs: DataFrame, p: Packing = Packing(), vocabulary: str | None = None, memory: int = tokens.MEMORY) -> DataFrame:
+    """One row per piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset. ``memory``:
+    words that a worker remembers; the result does not depend on it."""
+    return place(materialize(pieces(docs, p, vocabulary, memory), "pieces"), p)

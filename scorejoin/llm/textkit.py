@@ -14,7 +14,7 @@ import pyarrow as pa
 
 _U = np.uint64
 #: Bytes of text handled by one numpy step; a longer single text is one step of its own.
-STEP_BYTES = 4 << 20
+STEP_BYTES = 1 << 20
 
 
 def mix(x: np.ndarray) -> np.ndarray:

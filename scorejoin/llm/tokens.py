@@ -32,7 +32,8 @@ class Encoder:
     with its space; any other text is cut by the pattern itself.
     """
 
-    def __init__(self, path: str | None = None, end: int = 0):
+    def __init__(self, path: str | None = None, end: int = 0, memory: int = MEMORY):
+        self.memory = memory
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from scorejoin import _tokenizer_assets
         from tokenizers import Tokenizer
@@ -67,7 +68,7 @@ class Encoder:
         return out
 
     def _learn(self, spaced: set[str], plain: set[str]) -> None:
-        if len(self.spaced) + len(self.plain) > MEMORY:
+        if len(self.spaced) + len(self.plain) > self.memory:
             self.spaced, self.plain = {}, {}
         fresh = list(spaced.difference(self.spaced))
         self.spaced.update(zip(fresh, self._spaced_ids(fresh)))
@@ -112,8 +113,8 @@ class Encoder:
 _encoders: dict[tuple, Encoder] = {}
 
 
-def encoder(path: str | None = None, end: int = 0) -> Encoder:
+def encoder(path: str | None = None, end: int = 0, memory: int = MEMORY) -> Encoder:
     """The encoder of this worker process, loaded once."""
-    if (path, end) not in _encoders:
-        _encoders[path, end] = Encoder(path, end)
-    return _encoders[path, end]
+    if (path, end, memory) not in _encoders:
+        _encoders[path, end, memory] = Encoder(path, end, memory)
+    return _encoders[path, end, memory]
