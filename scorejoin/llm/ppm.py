@@ -11,8 +11,12 @@ that is stored with the context: scoring is table look-ups, vectorised over all
 common case (longest context known, byte known) in one hash table, in constant memory.
 
 ``score_texts`` uses a trie pretrained on the corpus, ``adaptive_score`` one that starts empty and
-learns while it reads a single text. The trie has at most ``max_nodes`` deepest nodes: beyond that
-those of the lowest counts are left out (a count cut-off), so that it can be broadcast.
+learns while it reads a single text. A trie of at most ``max_nodes`` deepest nodes is broadcast as a
+whole. A larger one stays in stored tables, one of nodes and one of contexts for each order, but for
+its shallow orders of at most ``max_nodes`` nodes (orders 0 and 1 always): every gram of the corpus is
+scored once by joins on its node and its context, the most frequent grams are broadcast with their
+scores, and the others are joined to the documents by shuffle. Both ways give the same scores; no
+gram is left out.
 
 The word model beside it (``base_score``) counts all training tokens. The most frequent ones, at
 most ``HOT_TOKENS``, are broadcast and summed up in place; the others are joined by shuffle.
@@ -74,6 +78,36 @@ def _slot(keys: np.ndarray, bits: int) -> np.ndarray:
     return ((keys * _U(0x9E3779B97F4A7C15)) >> _U(64 - bits)).astype(np.int64)
 
 
+class Known:
+    """Packed grams and a value of each, in one hash table."""
+
+    def __init__(self, keys: np.ndarray, values: np.ndarray):
+        self.bits = max(4, int(2 * len(keys)).bit_length())
+        size = 1 << self.bits
+        self.table, self.value = np.full(size, ~_U(0), _U), np.zeros(size, np.float32)
+        slot = _slot(keys, self.bits)
+        while len(keys):
+            free = self.table[slot] == ~_U(0)
+            self.table[slot[free]] = keys[free]
+            done = self.table[slot] == keys
+            self.value[slot[done]] = values[done]
+            keys, values, slot = keys[~done], values[~done], (slot[~done] + 1) & (size - 1)
+
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The value of each key, and the places of those that are not in the table."""
+        out = np.zeros(len(keys))
+        at, slot, rest = np.arange(len(keys)), _slot(keys, self.bits), []
+        while len(at):
+            here = self.table[slot]
+            hit = here == keys[at]
+            out[at[hit]] = self.value[slot[hit]]
+            empty = here == ~_U(0)
+            rest.append(at[empty])
+            on = ~hit & ~empty
+            at, slot = at[on], (slot[on] + 1) & ((1 << self.bits) - 1)
+        return out, np.concatenate([np.zeros(0, np.int64), *rest])
+
+
 class Trie:
     """Context tables of all orders, made from the counts of the longest grams."""
 
@@ -91,46 +125,26 @@ class Trie:
             longer[5] = np.bincount(np.searchsorted(longer[2], longer[0] >> _U(8)), parent, minlength=len(longer[2]))
         nodes, c, contexts, total, types, _ = self.level(order)
         home = np.searchsorted(contexts, nodes >> _U(8))
-        self._build(nodes, np.log10(c / (total[home] + types[home])).astype(np.float32) if len(nodes) else np.zeros(0, np.float32))
+        self.known = Known(nodes, np.log10(c / (total[home] + types[home])).astype(np.float32) if len(nodes) else np.zeros(0, np.float32))
 
     def level(self, k: int) -> list[np.ndarray]:
         """Nodes, counts; contexts, their totals, distinct followers, and the counts that these
         followers have one order below."""
         return self.levels[self.order - k]
 
-    def _build(self, keys: np.ndarray, values: np.ndarray) -> None:
-        self.bits = max(4, int(2 * len(keys)).bit_length())
-        size = 1 << self.bits
-        self.table, self.value = np.full(size, ~_U(0), _U), np.zeros(size, np.float32)
-        slot = _slot(keys, self.bits)
-        while len(keys):
-            free = self.table[slot] == ~_U(0)
-            self.table[slot[free]] = keys[free]
-            done = self.table[slot] == keys
-            self.value[slot[done]] = values[done]
-            keys, values, slot = keys[~done], values[~done], (slot[~done] + 1) & (size - 1)
-
-    def scores(self, keys: np.ndarray) -> np.ndarray:
-        """The log10 probability of each packed gram's last byte."""
-        out = np.zeros(len(keys))
-        at, slot, rest = np.arange(len(keys)), _slot(keys, self.bits), []
-        while len(at):
-            here = self.table[slot]
-            hit = here == keys[at]
-            out[at[hit]] = self.value[slot[hit]]
-            empty = here == ~_U(0)
-            rest.append(at[empty])
-            on = ~hit & ~empty
-            at, slot = at[on], (slot[on] + 1) & ((1 << self.bits) - 1)
-        at = np.concatenate([np.zeros(0, np.int64), *rest])
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The log10 probability of each packed gram's last byte; no gram is left open."""
+        out, at = self.known.find(keys)
         if len(at):
-            out[at] = self._escaped(keys[at])
-        return out
+            out[at] = self.escaped(keys[at])
+        return out, at[:0]
 
-    def _escaped(self, keys: np.ndarray) -> np.ndarray:
+    def escaped(self, keys: np.ndarray, less: np.ndarray | float = 0.0, fewer: np.ndarray | float = 0.0) -> np.ndarray:
+        """The same by the tables of all orders; ``less`` and ``fewer`` are the counts and the
+        followers that a longer context has excluded."""
         out = np.zeros(len(keys))
         at = np.arange(len(keys))
-        less, fewer = np.zeros(len(keys)), np.zeros(len(keys))
+        less, fewer = np.zeros(len(keys)) + less, np.zeros(len(keys)) + fewer
         for k in range(self.order, -1, -1):
             nodes, c, contexts, total, types, below = self.level(k)
             if not len(nodes):
@@ -224,13 +238,65 @@ def _least_count(counts: DataFrame, most: int) -> int:
     return min(least, 1)
 
 
-def train(texts: DataFrame, p: Ppm = Ppm()) -> Trie:
-    """The trie of a table with the one column ``text``."""
-    grams = materialize(_counted(texts, lambda d, o: gram_keys(d, o, p.order)[1], "gram"), "grams")
-    if grams.count() > p.max_nodes:
-        grams = grams.where(F.col("n") >= _least_count(grams, p.max_nodes))
+def gram_counts(texts: DataFrame, p: Ppm = Ppm()) -> DataFrame:
+    """(gram, n) of a table with the one column ``text``, stored."""
+    return materialize(_counted(texts, lambda d, o: gram_keys(d, o, p.order)[1], "gram"), "grams")
+
+
+def _trie(grams: DataFrame, order: int) -> Trie:
     got = grams.toArrow()
-    return Trie(got.column("gram").to_numpy().view(_U), got.column("n").to_numpy().astype(float), p.order)
+    return Trie(got.column("gram").to_numpy().view(_U), got.column("n").to_numpy().astype(float), order)
+
+
+def _bytes(gram: str, n: int, skip: int = 0) -> Column:
+    """The last ``n`` bytes of a packed gram before its last ``skip`` ones."""
+    return F.shiftright(F.col(gram), 8 * skip).bitwiseAND(F.lit((1 << 8 * n) - 1))
+
+
+def gram_scores(grams: DataFrame, asked: DataFrame, p: Ppm = Ppm()) -> DataFrame:
+    """(gram, n, value): the log10 probability of the last byte of every gram of ``grams`` (the
+    training counts) and of ``asked``, for tries of any size; n is how often the gram occurs."""
+    nodes, low = {p.order: grams}, p.order
+    while low > 1 and (low == p.order or nodes[low].count() > p.max_nodes):
+        low -= 1
+        nodes[low] = materialize(nodes[low + 1].groupBy(_bytes("gram", low + 1).alias("gram")).agg(F.sum("n").alias("n")), f"nodes{low}")
+    trie = _trie(nodes[low], low)
+    contexts = {}
+    for k in range(p.order, low, -1):
+        shorter = nodes[k - 1].select(F.col("gram").alias("short"), F.col("n").alias("parent"))
+        made = nodes[k].withColumn("short", _bytes("gram", k)).join(shorter, "short")
+        made = made.groupBy(_bytes("gram", k, 1).alias("ctx")).agg(F.sum("n").alias("total"), F.count("*").alias("types"), F.sum("parent").alias("below"))
+        contexts[k] = materialize(made, f"contexts{k}")
+
+    seen = grams.withColumn("ctx", _bytes("gram", p.order, 1)).join(contexts[p.order], "ctx")
+    seen = seen.select("gram", "n", F.log10(F.col("n") / (F.col("total") + F.col("types"))).alias("value"))
+    new = asked.join(grams.select("gram"), "gram", "left_anti")
+    new = new.select("gram", "n", F.lit(0.0).alias("value"), F.lit(0).cast("long").alias("less"), F.lit(0).cast("long").alias("fewer"))
+    done = [seen]
+    for k in range(p.order, low, -1):
+        own = nodes[k].select(F.col("gram").alias("node"), F.col("n").alias("c"))
+        new = new.withColumn("ctx", _bytes("gram", k, 1)).join(contexts[k], "ctx", "left")
+        new = new.withColumn("node", _bytes("gram", k + 1)).join(own, "node", "left") if k < p.order else new.withColumn("c", F.lit(None).cast("long"))
+        kinds = F.col("types") - F.col("fewer")
+        whole = F.col("total") - F.col("less") + kinds
+        cost = F.when(F.col("c").isNotNull(), F.log10(F.col("c") / whole)).when(whole > 0, F.log10(kinds / whole)).otherwise(0.0)
+        zero = F.lit(0).cast("long")
+        new = new.select("gram", "n", (F.col("value") + cost).alias("value"), F.coalesce("below", zero).alias("less"), F.coalesce("types", zero).alias("fewer"), F.col("c").isNotNull().alias("hit"))
+        new = materialize(new, f"escapes{k}")
+        done.append(new.where("hit").select("gram", "n", "value"))
+        new = new.where("NOT hit").drop("hit")
+    sent = grams.sparkSession.sparkContext.broadcast(trie)
+
+    def run(batches):
+        for batch in batches:
+            keys, n, value, less, fewer = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            value = value + sent.value.escaped(keys.view(_U), less, fewer)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(value)], ["gram", "n", "value"])
+
+    out = new.mapInArrow(run, "gram long, n long, value double")
+    for x in done:
+        out = out.union(x)
+    return materialize(out, "gram_scores")
 
 
 def token_counts(texts: DataFrame) -> DataFrame:
@@ -243,16 +309,32 @@ def token_counts(texts: DataFrame) -> DataFrame:
     return _counted(texts, keys, "h")
 
 
+def _lists(rows: np.ndarray, keys: np.ndarray, n: int) -> tuple[pa.ListArray, pa.ListArray]:
+    """For each of ``n`` rows its distinct keys, and how often it has each of them."""
+    turn = np.lexsort((keys, rows))
+    rows, keys = rows[turn], keys[turn]
+    first = np.flatnonzero(np.concatenate((np.ones(min(len(rows), 1), bool), (rows[1:] != rows[:-1]) | (keys[1:] != keys[:-1]))))
+    ends = pa.array(np.concatenate(([0], np.cumsum(np.bincount(rows[first], minlength=n)))).astype(np.int32))
+    times = np.diff(np.concatenate((first, [len(rows)]))).astype(np.int64)
+    return pa.ListArray.from_arrays(ends, pa.array(keys[first].view(np.int64))), pa.ListArray.from_arrays(ends, pa.array(times))
+
+
 def score(docs: DataFrame, p: Ppm = Ppm()) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every document."""
     learn = docs.where(~held_out()).select(F.coalesce("text", F.lit("")).alias("text"))
-    trie = train(learn, p)
+    grams, table = gram_counts(learn, p), None
+    if p.order <= 1 or grams.count() <= p.max_nodes:
+        known = _trie(grams, p.order)
+    else:
+        table = gram_scores(grams, gram_counts(docs.where(held_out()).select(F.coalesce("text", F.lit("")).alias("text")), p), p)
+        often = table.where(F.col("n") >= _least_count(table, p.max_nodes)).toArrow()
+        known = Known(often.column("gram").to_numpy().view(_U), often.column("value").to_numpy())
     counts = materialize(token_counts(learn), "tokens")
     total = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     hot = counts.where(F.col("n") >= _least_count(counts, HOT_TOKENS)).toArrow()
     h, n = hot.column("h").to_numpy().view(_U), hot.column("n").to_numpy()
     order = np.argsort(h)
-    sent = docs.sparkSession.sparkContext.broadcast((trie, h[order], np.log10(n[order] + 0.1)))
+    sent = docs.sparkSession.sparkContext.broadcast((known, h[order], np.log10(n[order] + 0.1)))
 
     def run(batches):
         t, hot_h, hot_log = sent.value
@@ -260,8 +342,10 @@ def score(docs: DataFrame, p: Ppm = Ppm()) -> DataFrame:
             data, offs = tk.text_bytes(batch.column(2))
             for i, j in tk.steps(offs, 1 << 20):
                 part, cut = data[offs[i] : offs[j]], offs[i : j + 1] - offs[i]
-                rows, keys = gram_keys(part, cut, t.order)
-                bytes_score = np.bincount(rows, t.scores(keys), minlength=j - i)
+                rows, keys = gram_keys(part, cut, p.order)
+                value, rare = t.find(keys)
+                bytes_score = np.bincount(rows, value, minlength=j - i)
+                rare_lists = _lists(rows[rare], keys[rare], j - i)
                 w = tk.Words(part, cut)
                 hashes = np.concatenate((w.hashes | _U(1), np.zeros(j - i, _U)))
                 of = np.concatenate((w.rows, np.arange(j - i)))
@@ -273,15 +357,19 @@ def score(docs: DataFrame, p: Ppm = Ppm()) -> DataFrame:
                 ends = np.concatenate(([0], np.cumsum(np.bincount(cold_of, minlength=j - i)))).astype(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(cold[turn].view(np.int64)))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(i, j - i).cast(pa.int64()), batch.column(1).slice(i, j - i), pa.array(w.counts + 1), pa.array(np.bincount(of[known], minlength=j - i)), pa.array(base), pa.array(bytes_score), lists],
-                    ["doc_id", "held_out", "n_tokens", "hot", "base", "score", "cold"],
+                    [batch.column(0).slice(i, j - i).cast(pa.int64()), batch.column(1).slice(i, j - i), pa.array(w.counts + 1), pa.array(np.bincount(of[known], minlength=j - i)), pa.array(base), pa.array(bytes_score), lists, *rare_lists],
+                    ["doc_id", "held_out", "n_tokens", "hot", "base", "score", "cold", "rare", "times"],
                 )
 
-    made = docs.select("doc_id", held_out().alias("held_out"), "text").mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, hot long, base double, score double, cold array<long>")
+    made = docs.select("doc_id", held_out().alias("held_out"), "text").mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, hot long, base double, score double, cold array<long>, rare array<long>, times array<long>")
     made = materialize(made.withColumn("row", F.monotonically_increasing_id()), "scored")
     cold = made.select("row", F.explode("cold").alias("h")).join(counts, "h", "left")
     cold = cold.groupBy("row").agg(F.count("n").alias("more"), F.sum(F.log10(F.coalesce("n", F.lit(0)) + 0.1)).alias("rest"))
     out = made.select("row", "doc_id", "held_out", "n_tokens", "hot", "base", "score").join(cold, "row", "left")
+    if table is not None:
+        rare = made.select("row", F.explode(F.arrays_zip("rare", "times")).alias("g")).select("row", F.col("g.rare").alias("gram"), F.col("g.times").alias("times"))
+        rare = rare.join(table.select("gram", "value"), "gram").groupBy("row").agg(F.sum(F.col("times") * F.col("value")).alias("rest_score"))
+        out = out.join(rare, "row", "left").withColumn("score", F.col("score") + F.coalesce("rest_score", F.lit(0.0)))
     whole = math.log10(total.n + 0.1 * (total.v + 1))
     base = F.col("base") + F.coalesce("rest", F.lit(0.0)) - F.col("n_tokens") * whole
     return out.select("doc_id", "held_out", "n_tokens", (F.col("hot") + F.coalesce("more", F.lit(0))).alias("n_known"), F.lit(total.n).cast("long").alias("train_tokens"), base.alias("base_score"), "score")

@@ -204,6 +204,19 @@ def test_ppm_scores_equal_brute_force(spark, monkeypatch):
         assert r.score == pytest.approx(brute_ppm(learn, t, 4), rel=1e-5)
 
 
+@pytest.mark.parametrize("most", [0, 100, 500])
+def test_ppm_scores_do_not_depend_on_the_size_of_the_trie(spark, most):
+    texts = {i: t for i, t in enumerate(family(3, 30, 40, 20) + [None, "", "Zz \u00e4\u00f6 \U0001f600", "w1 W2 unseen", "xx" * 40, "w1 w2 qq w3 eew1"] * 8)}
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    learn = [t or "" for i, t in texts.items() if zlib.crc32(str(i).encode()) % 10 and i % 3]
+    df = df.where("crc32(cast(doc_id AS string)) % 10 = 0 OR doc_id % 3 <> 0")
+    held = 0
+    for r in ppm.score(df, ppm.Ppm(max_nodes=most)).collect():
+        held += r.held_out
+        assert r.score == pytest.approx(brute_ppm(learn, texts[r.doc_id] or "", 4), rel=1e-5)
+    assert held > 3
+
+
 def test_ppm_edge_cases(spark, odd, empty):
     assert ppm.score(empty).count() == 0 and ppm.score(odd).count() == odd.count()
     no_id = spark.createDataFrame([(None, "a b")], "doc_id long, text string")
