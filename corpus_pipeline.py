@@ -20,8 +20,8 @@ def _quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def _near_dup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies, that of the smallest doc_id."""
-    return near_dup.deduplicate(docs)
+    """One document of each group of near copies (see ``NEAR``), that of the smallest doc_id."""
+    return near_dup.deduplicate(docs, NEAR)
 
 
 def _decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,6 +40,10 @@ def _pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return packing.pack(docs, memory=300_000)
 
 
+#: Near copies of the pipeline: 0.8 or more of the shingles of five words in common, not 0.85 as in
+#: op1. At 0.8, fewer than 12 of 32 coordinates agree with probability 3e-8.
+NEAR = near_dup.NearDup(percent=80, matches=12)
+
 STAGES = [("quality classifier", _quality), ("near-duplicates", _near_dup), ("benchmark decontamination", _decontaminate), ("personal data", _pii), ("packing", _pack)]
 
 #: The first and the last stage have no SQL form; tests hold the pipeline against plain Python.
