@@ -6,9 +6,9 @@ common ends matched first and small gaps without anchors by longest common subse
 share of the template's words is its coverage.
 
 A template is only aligned where it can reach the limit: the words that text and template have in
-common, counted with repeats, bound the matches from above, so nothing is missed. Windows are laid
-around every occurrence of the template word that is rarest in the text, so repeated licenses in
-one text are found as well.
+common, counted with repeats, bound the matches from above. A window of about twice the template's
+length slides over the whole text word by word; the same bound is kept up to date for the window, and
+each window that can beat the limit and the best so far is aligned. No window that could is skipped.
 
 Edge cases: null or empty texts have no license; ties of coverage are won by the longer template,
 then by name; repeated rows give repeated results; other columns are not read.
@@ -16,6 +16,7 @@ then by name; repeated rows give repeated results; other columns are not read.
 
 from __future__ import annotations
 
+import math
 from bisect import bisect_left
 from collections import Counter
 from dataclasses import dataclass, field
@@ -106,21 +107,27 @@ def aligned(a: list, b: list, small: int = 40_000) -> int:
     return matched
 
 
-def coverage(template: list, text: list) -> float:
-    """The best coverage of the template over windows of the text."""
-    counts = Counter(text)
-    present = [(counts[x], n) for n, x in enumerate(template) if x in counts]
-    if not present:
-        return 0.0
-    _, n = min(present)
-    slack = len(template) // 2 + 8
-    best = 0
-    for at, x in enumerate(text):
-        if x == template[n]:
-            best = max(best, aligned(template, text[max(0, at - n - slack) : at - n + len(template) + slack]))
-            if best == len(template):
+def coverage(template: list, text: list, least: float = 0.0) -> float:
+    """The best coverage of the template over all windows of the text, 0 if it is below ``least``."""
+    size = len(template)
+    width = size + 2 * (size // 2 + 8)
+    times, held = Counter(template), Counter()
+    best, bound, found = max(0, math.ceil(least * size - 1e-9) - 1), 0, False
+    for end in range(1, len(text) + width):
+        changed = False
+        if end <= len(text) and (x := text[end - 1]) in times:
+            held[x] += 1
+            bound += held[x] <= times[x]
+            changed = True
+        if end > width and (x := text[end - 1 - width]) in times:
+            bound -= held[x] <= times[x]
+            held[x] -= 1
+            changed = True
+        if changed and bound > best and (got := aligned(template, text[max(0, end - width) : end])) > best:
+            best, found = got, True
+            if best == size:
                 break
-    return best / len(template)
+    return best / size if found else 0.0
 
 
 def _words(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -151,7 +158,7 @@ def find(docs: DataFrame, scan: Scan = Scan()) -> DataFrame:
                 for k, (ids, times) in enumerate(needs):
                     size = len(templates[k])
                     for r in np.flatnonzero(np.minimum(have[:, ids], times).sum(axis=1) >= scan.coverage * size):
-                        got = coverage(lists[k], h[first[r] : first[r + 1]].tolist())
+                        got = coverage(lists[k], h[first[r] : first[r + 1]].tolist(), scan.coverage)
                         if got >= scan.coverage:
                             found[r].append((got, size, names[k]))
                 best = [max(f, key=lambda x: (x[0], x[1], x[2])) if f else (None, 0, None) for f in found]

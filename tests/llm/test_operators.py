@@ -305,6 +305,26 @@ def test_licenses(spark, empty):
     assert license_scan.find(empty).count() == 0
 
 
+def test_license_without_its_rarest_word(spark):
+    texts = ["They released it " + "some prose " * 12 + "Distributed under the MIT License. " + "more prose " * 30]
+    r = license_scan.find(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).first()
+    assert (r.license, r.coverage, r.licenses) == ("MIT", 0.8, ["MIT"])
+
+
+def test_coverage_equals_aligning_every_window():
+    r = np.random.default_rng(5)
+    reached = 0
+    for n in range(300):
+        template = r.integers(0, 12, r.integers(3, 14)).tolist()
+        copy = [x for x in template if r.random() > 0.15]
+        text = r.integers(0, 60, 40).tolist() + copy + r.integers(0, 60, r.integers(0, 60)).tolist()
+        width = len(template) + 2 * (len(template) // 2 + 8)
+        every = max(license_scan.aligned(template, text[max(0, e - width) : e]) for e in range(1, len(text) + width)) / len(template)
+        assert license_scan.coverage(template, text, 0.8) == (every if every >= 0.8 else 0.0)
+        reached += every >= 0.8
+    assert 50 < reached < 300
+
+
 def test_leaks(spark, docs, odd, empty):
     bench = spark.read.parquet(f"{SF}/benchmark.parquet")
     item = bench.where("item_id = 1").first().text
