@@ -111,7 +111,8 @@ def _holds(kind: str, m: Column) -> Column:
 
 
 def places(text: Column, kind: str, pattern: str) -> Column:
-    """Structs (kind, start, end, match, before) of all matches; ``before`` is the piece in front."""
+    """Structs (kind, start, end, match, before) of all matches; ``before`` is the text
+    in front, whatever matched there (64 characters, carried along, so long texts stay linear)."""
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     made = F.zip_with(F.slice(F.split(text, pattern, -1), 1, 1_000_000_000), found, lambda piece, m: F.struct(piece.alias("piece"), m.alias("m")))
     empty = F.array().cast("array<struct<kind:string,start:int,end:int,match:string,before:string>>")
@@ -119,10 +120,12 @@ def places(text: Column, kind: str, pattern: str) -> Column:
     def step(s: Column, x: Column) -> Column:
         start = s["at"] + F.length(x["piece"])
         end = start + F.length(x["m"])
-        span = F.struct(F.lit(kind).alias("kind"), start.alias("start"), end.alias("end"), x["m"].alias("match"), F.right(x["piece"], F.lit(64)).alias("before"))
-        return F.struct(end.alias("at"), F.concat(s["out"], F.array(span)).alias("out"))
+        before = F.right(F.concat(s["tail"], F.right(x["piece"], F.lit(64))), F.lit(64))
+        tail = F.right(F.concat(before, F.right(x["m"], F.lit(64))), F.lit(64))
+        span = F.struct(F.lit(kind).alias("kind"), start.alias("start"), end.alias("end"), x["m"].alias("match"), before.alias("before"))
+        return F.struct(end.alias("at"), tail.alias("tail"), F.concat(s["out"], F.array(span)).alias("out"))
 
-    state = F.struct(F.lit(0).alias("at"), empty.alias("out"))
+    state = F.struct(F.lit(0).alias("at"), F.lit("").alias("tail"), empty.alias("out"))
     walked = F.aggregate(F.filter(made, lambda x: x["m"].isNotNull()), state, step, lambda s: s["out"])
     return F.when(text.rlike(pattern), walked).otherwise(empty)
 

@@ -292,6 +292,12 @@ def test_scored_pii_and_masking(spark, empty):
     assert pii.mask(df).columns == df.columns and pii.find(empty).count() == 0
 
 
+def test_context_reaches_over_earlier_matches(spark):
+    texts = ["ssn 123-45-6789, 234-56-7891", "ssn 123-45-6789" + " " * 30 + "234-56-7891", "123-45-6789, 234-56-7891"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert {r.doc_id: r.text for r in pii.mask(df).collect()} == {0: "ssn [national_id], [national_id]", 1: "ssn [national_id]" + " " * 30 + "234-56-7891", 2: texts[2]}
+
+
 def test_patience_alignment():
     assert license_scan.aligned(list("abcdefg"), list("xabqcdfgy")) == 6
     assert license_scan.aligned([], list("a")) == 0 and license_scan.aligned(list("aab"), list("aab")) == 3
