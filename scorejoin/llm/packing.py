@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from . import textkit as tk
 from . import tokens
 from .store import materialize
 
@@ -48,15 +49,16 @@ def pieces(docs: DataFrame, p: Packing, vocabulary: str | None = None, memory: i
     def run(batches):
         encode = tokens.encoder(vocabulary, memory=memory)
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
+            for i, j, ids, bounds in encode.batches(batch.column(1)):
+                raw = memoryview(ids.astype("<u4", copy=False)).cast("B")
                 rows = []
-                for doc, ids in zip(part.column(0).to_pylist(), encode(part.column(1).to_pylist())):
-                    first = len(ids) % p.capacity or p.capacity if len(ids) > p.capacity else len(ids)
-                    cuts = [0, *range(first, len(ids) + 1, p.capacity)] if len(ids) > p.capacity else [0, len(ids)]
-                    raw = ids.astype("<u4", copy=False)
-                    rows += [(doc, k, a, b - a, zlib.crc32(raw[a:b].tobytes())) for k, (a, b) in enumerate(zip(cuts, cuts[1:]))]
+                for doc, a, b in zip(batch.column(0).slice(i, j - i).to_pylist(), bounds.tolist(), bounds[1:].tolist()):
+                    n = b - a
+                    first = n % p.capacity or p.capacity if n > p.capacity else n
+                    cuts = [0, *range(first, n + 1, p.capacity)]
+                    rows += [(doc, k, x, y - x, zlib.crc32(raw[4 * (a + x) : 4 * (a + y)])) for k, (x, y) in enumerate(zip(cuts, cuts[1:]))]
                 yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()))], ["doc_id", "piece", "start", "length", "ids_crc32"])
+        tk.release()
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long")
 

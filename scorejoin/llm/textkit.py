@@ -6,6 +6,7 @@ bytes, so code points outside ASCII never split a word. Everything works on whol
 
 from __future__ import annotations
 
+import ctypes
 import hashlib
 from collections.abc import Iterator
 
@@ -17,6 +18,16 @@ _U = np.uint64
 STEP_BYTES = 1 << 20
 
 
+def release() -> None:
+    """Give free memory back at the end of a task. Spark uses a worker process for many tasks, and both
+    Arrow's pool and the C library keep what they once had."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser: every input bit reaches every output bit. Works in place."""
     x ^= x >> _U(30)

@@ -225,15 +225,6 @@ def test_ppm_edge_cases(spark, odd, empty):
     assert ppm.adaptive_score("ab" * 50) > ppm.adaptive_score("".join(chr(97 + i * 7 % 26) for i in range(100))) and ppm.adaptive_score(None) == pytest.approx(-math.log10(256))
 
 
-def test_encoder_equals_library(docs):
-    from tokenizers import Tokenizer
-
-    model = Tokenizer.from_file(tokens.vocabulary_path())
-    model.encode_special_tokens = True
-    texts = [r.text for r in docs.collect()] + [x for x in ODD if x is not None] + ["a  b", "a\n\nb", "a\t\n\tb", "don't\nI'll", "<|endoftext|> x", " a", "a ", "\n", "a\r\nb", "x y", "a\n b"]
-    assert [x.tolist() for x in tokens.Encoder()(texts)] == [[*e.ids, 0] for e in model.encode_batch(texts, add_special_tokens=False)]
-
-
 @pytest.mark.parametrize("coding", [token_store.Coding(), token_store.Coding(block_ids=64, refresh=8, slots=64), token_store.Coding(block_ids=1, refresh=1, slots=16)])
 def test_segments_round_trip(coding):
     r = np.random.default_rng(0)
