@@ -148,7 +148,7 @@ class Merges:
             ids_, wall_, low_, after_, before_ = (x.reshape(-1) for x in (ids, wall, low, after, before))
             act = np.arange(n)
             while True:
-                best = low.min(axis=0) if len(act) == n else low[:, act].min(axis=0)
+                best = low.min(axis=0)[act]
                 going = best < _NONE
                 act, best = act[going], best[going]
                 if 3 * len(act) < n:

@@ -2,10 +2,12 @@
 
 A block of ``block_ids`` ids starts from nothing and is coded by itself. Three predictions are mixed
 for every id: the id that last followed the two ids before it, the id that last followed the one id
-before it (both from hashed tables with a confidence), and an order-0 distribution over the block's
-ids whose counts are brought up to date every ``refresh`` ids. How much of the interval each gets is
-learned from its past success in the same state of confidence. All blocks of a segment are coded in
-step, as lanes of numpy arrays.
+before it (both from hashed tables, with the length of their present run of right guesses as their
+level), and an order-0 distribution over the block's ids, brought up to date every ``refresh`` ids. How
+much of the interval each gets is learned, for each pair of levels, from how often it was right, and
+brought up to date every ``window`` ids. All blocks of a segment are coded in step, as lanes of numpy
+arrays. A writer knows all ids, so it finds every prediction by sorting each lane by context and only
+the arithmetic goes id by id; a reader keeps the tables themselves.
 
 A segment is one record: magic, sizes, document table, block directory (words and CRC-32 of each
 block), block alphabets, coded words, and a CRC-32 over all of it. Segments hold whole documents in
@@ -13,7 +15,8 @@ ascending doc_id order and are stored as rows of a Parquet table in the shared f
 file system Spark reaches can hold them; each row is read back by itself.
 
 Edge cases: a null or empty text is the end id alone; rows with a null doc_id come first; repeated
-ids keep all their rows; an empty table gives no segment; a damaged record fails its checksum.
+ids keep all their rows, in the order of their texts; an empty table gives no segment; a damaged record
+fails its checksum; other columns are not read.
 """
 
 from __future__ import annotations
@@ -28,161 +31,238 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from . import textkit as tk
 from . import tokens
 from .store import materialize
 
-MAGIC = b"IDB1"
+MAGIC = b"IDB2"
 _U = np.uint64
-_T = 13  # order-0 counts sum up to 2 ** 13
+_T = 12  # order-0 counts sum up to 2 ** 12, the most ids a block may have
+_S = 10  # the shares of the three predictions sum up to 2 ** 10
+_LEVELS = 5  # 0 no guess yet, 1 a new guess, then one more for each right guess in a row
 
 
 @dataclass(frozen=True)
 class Coding:
-    """block_ids: ids of a block, at most 4096; segment_ids: ids from which a segment is closed."""
+    """block_ids: ids of a block, at most 4096; segment_ids: ids from which a segment is closed,
+    if a quarter as many follow;
+    refresh, window: ids after which the order-0 counts, the shares are brought up to date; slots: size
+    of a block's context tables, a power of two of at most 65,536."""
 
     block_ids: int = 4096
     segment_ids: int = 4_000_000
     refresh: int = 1024
-    slots: int = 4096
-
-
-class _Lanes:
-    """The adaptive models of all lanes: prediction and update are the same for both directions."""
-
-    def __init__(self, alphabet_sizes: np.ndarray, c: Coding):
-        n = self.n = len(alphabet_sizes)
-        self.c, self.sizes = c, alphabet_sizes.astype(np.int64)
-        self.lane = np.arange(n)
-        self.at2, self.at1 = np.full(n * c.slots, -1, np.int32), np.full(n * c.slots, -1, np.int32)
-        self.sure2, self.sure1 = np.zeros(n * c.slots, np.int8), np.zeros(n * c.slots, np.int8)
-        self.odds = np.tile(np.array([8, 8, 48], np.int64), (n * 16, 1))
-        self.width = int(self.sizes.max(initial=1))
-        self.counts = np.zeros((n, self.width), np.int32)
-        self.p1, self.p2 = np.zeros(n, np.int64), np.zeros(n, np.int64)
-        self.base = self.lane * c.slots
-        self.steps = 0
-        self.renew()
-
-    def renew(self) -> None:
-        """Order-0 frequencies from the counts so far: one each, the rest in proportion."""
+    slots: int = 1024
+    window: int = 128
+
+
+def _place2(before: np.ndarray, last: np.ndarray, c: Coding) -> np.ndarray:
+    return before * 40503 + last & c.slots - 1
+
+
+def _place1(last: np.ndarray, c: Coding) -> np.ndarray:
+    return last & c.slots - 1
+
+
+class _Shares:
+    """How the interval is shared, by lane and pair of levels: ``second << 16 | first``, where the
+    order-2 guess has [0, first), the order-1 guess [first, second) and order 0 the rest."""
+
+    def __init__(self, lanes: int):
+        self.right = np.tile(np.array([1, 1, 6], np.int64), (lanes * _LEVELS**2, 1))
+
+    def learn(self, state: np.ndarray, way: np.ndarray) -> None:
+        self.right += 2 * np.bincount(state.ravel().astype(np.int64) * 3 + way.ravel(), minlength=self.right.size).reshape(-1, 3)
+
+    def table(self) -> np.ndarray:
+        part = self.right[:, :2] * ((1 << _S) - 3) // self.right.sum(axis=1, keepdims=True)
+        first = part[:, 0] + 1
+        return (first + part[:, 1] + 1) << 16 | first
+
+
+class _Counts:
+    """The order-0 distributions of all lanes."""
+
+    def __init__(self, sizes: np.ndarray):
+        self.sizes, self.n, self.width, self.steps = sizes, len(sizes), int(sizes.max(initial=1)), 0
+        self.seen = np.zeros((self.n, self.width), np.int32)
+
+    def learn(self, symbols: np.ndarray) -> None:
+        """``symbols``: lanes by ids."""
+        at = symbols + (np.arange(self.n) * self.width)[:, None]
+        self.seen += np.bincount(at.ravel(), minlength=self.seen.size).astype(np.int32).reshape(self.seen.shape)
+        self.steps += symbols.shape[1]
+
+    def shares(self) -> tuple[np.ndarray, np.ndarray]:
+        """Frequencies and the sums of those before: one for every id of a block's alphabet, the rest in
+        proportion to the counts so far."""
         whole = 1 << _T
-        spare = (whole - self.sizes).astype(np.int32)
-        total = np.int32(max(self.steps, 1))
-        self.freq = self.counts * spare[:, None] // total
-        self.freq += np.arange(self.width, dtype=np.int32)[None, :] < self.sizes[:, None]
-        self.freq[:, 0] += (whole - self.freq.sum(1)).astype(np.int32)
-        self.cum = np.cumsum(self.freq, axis=1, dtype=np.int32) - self.freq
-
-    def find_table(self) -> np.ndarray:
-        """For decoding: the alphabet index of every order-0 slot, lane by lane."""
-        flat = np.repeat(np.tile(np.arange(self.width, dtype=np.uint16), self.n), self.freq.ravel())
-        return flat.reshape(self.n, 1 << _T)
-
-    def look(self) -> None:
-        c = self.c
-        self.s2 = self.base + ((self.p2 * 40503 + self.p1 * 30011) >> 3 & (c.slots - 1))
-        self.s1 = self.base + (self.p1 * 2654435 >> 4 & (c.slots - 1))
-        self.g2, self.g1 = self.at2[self.s2], self.at1[self.s1]
-        self.state = self.lane * 16 + self.sure2[self.s2] * 4 + self.sure1[self.s1]
-        n = self.odds[self.state]
-        self.n2, self.n1, self.n0 = n[:, 0], n[:, 1], n[:, 2]
-
-    def learn(self, sym: np.ndarray) -> None:
-        hit2, hit1 = self.g2 == sym, self.g1 == sym
-        way = np.where(hit2, 0, np.where(hit1, 1, 2))
-        self.odds[self.state, way] += 16
-        big = self.state[self.n2 + self.n1 + self.n0 > 400]
-        if len(big):
-            self.odds[big] = (self.odds[big] + 1) >> 1
-        for at, sure, slot, hit in ((self.at2, self.sure2, self.s2, hit2), (self.at1, self.sure1, self.s1, hit1)):
-            now = sure[slot]
-            at[slot] = np.where(hit | (now == 0), sym, at[slot])
-            sure[slot] = np.where(hit, np.minimum(now + 1, 3), np.maximum(now - 1, 0))
-        self.counts[self.lane, sym] += 1
-        self.p2, self.p1 = self.p1, sym
-        self.steps += 1
+        freq = self.seen * (whole - self.sizes).astype(np.int32)[:, None] // np.int32(max(self.steps, 1))
+        freq += np.arange(self.width, dtype=np.int32)[None, :] < self.sizes[:, None]
+        freq[:, 0] += (whole - freq.sum(1)).astype(np.int32)
+        return freq, np.cumsum(freq, axis=1, dtype=np.int32) - freq
+
+
+def _edges(steps: int, c: Coding) -> list[int]:
+    return sorted({*range(0, steps, c.window), *range(0, steps, c.refresh), steps})
+
+
+def _guesses(symbols: np.ndarray, slots: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """What each context last saw (0 for nothing) and its level, for whole lanes; ``slots`` are the
+    places of the contexts."""
+    order = np.argsort(slots.astype(np.uint16), axis=1, kind="stable")
+    slot, sym = np.take_along_axis(slots, order, 1), np.take_along_axis(symbols, order, 1)
+    guess = np.zeros_like(sym)
+    guess[:, 1:] = np.where(slot[:, 1:] == slot[:, :-1], sym[:, :-1], 0)
+    right, run = guess == sym, guess > 0
+    level = run.astype(np.uint8)
+    for k in range(1, _LEVELS - 1):  # the k guesses before this one were right as well
+        run[:, k:] &= right[:, :-k]
+        run[:, :k] = False
+        level += run
+    guess_, level_ = np.empty_like(guess), np.empty_like(level)
+    np.put_along_axis(guess_, order, guess, 1)
+    np.put_along_axis(level_, order, level, 1)
+    return guess_, level_
+
+
+def _ways(symbols: np.ndarray, c: Coding) -> tuple[np.ndarray, np.ndarray]:
+    """For every id its pair of levels and which prediction holds it (0 order 2, 1 order 1, 2 order 0)."""
+    state, way = np.empty(symbols.shape, np.uint8), np.empty(symbols.shape, np.uint8)
+    for i in range(0, len(symbols), 32):
+        sym = symbols[i : i + 32]
+        past = np.zeros((len(sym), symbols.shape[1] + 2), np.int64)
+        past[:, 2:] = sym
+        guess2, level2 = _guesses(sym, _place2(past[:, :-2], past[:, 1:-1], c))
+        guess1, level1 = _guesses(sym, _place1(past[:, 1:-1], c))
+        state[i : i + 32] = level2 * np.uint8(_LEVELS) + np.where(guess1 == guess2, np.uint8(0), level1)
+        way[i : i + 32] = np.where(guess2 == sym, np.uint8(0), np.where(guess1 == sym, np.uint8(1), np.uint8(2)))
+    return state, way
 
 
 _WORD = _U(1 << 32)
 _LOW = _U((1 << 32) - 1)
+_ALL = _U(_S + _T)
 
 
-def _interval(m: _Lanes, sym: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Start and width of each lane's symbol in its whole interval of (n2 + n1 + n0) << _T."""
-    hit2 = m.g2 == sym
-    hit1 = ~hit2 & (m.g1 == sym)
-    after2 = m.n2 << _T
-    start = np.where(hit2, 0, np.where(hit1, after2, after2 + (m.n1 << _T) + m.n0 * m.cum[m.lane, sym]))
-    width = np.where(hit2, after2, np.where(hit1, m.n1 << _T, m.n0 * m.freq[m.lane, sym]))
-    return start, width
+def _narrow(low: np.ndarray, rng: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray] | None:
+    """The lanes that must move on by a word, the word each is sure of, and where their interval then
+    lies; an interval that is small but spans two words is cut down to the first."""
+    at = np.flatnonzero(rng < _WORD)
+    if not len(at):
+        return None
+    lo, ra = low[at], rng[at]
+    across = (lo ^ (lo + ra - _U(1))) >= _WORD
+    ra = np.where(across, _WORD - (lo & _LOW), ra)
+    low[at], rng[at] = lo << _U(32), ra << _U(32)
+    return at, (lo >> _U(32)).astype(np.uint32)
 
 
 def encode_lanes(symbols: np.ndarray, lengths: np.ndarray, sizes: np.ndarray, c: Coding) -> tuple[np.ndarray, np.ndarray]:
     """Coded words of lanes (rows of ``symbols``, ``lengths`` descending) and their counts."""
-    m = _Lanes(sizes, c)
-    n = m.n
+    n, steps = symbols.shape
+    if not n:
+        return np.zeros((0, 2), np.uint32), np.zeros(0, np.int64)
+    state, way = _ways(symbols + np.uint16(1), c)
+    counts, shares, lane = _Counts(sizes), _Shares(n), np.arange(n)
     low, rng = np.zeros(n, _U), np.full(n, ~_U(0), _U)
-    words, used = np.zeros((n, symbols.shape[1] + 2), np.uint32), np.zeros(n, np.int64)
-    for t in range(symbols.shape[1]):
-        if t and t % c.refresh == 0:
-            m.renew()
-        live = lengths > t
-        sym = np.where(live, symbols[:, t], 0).astype(np.int64)
-        m.look()
-        start, width = _interval(m, sym)
-        part = rng // ((m.n2 + m.n1 + m.n0) << _T).astype(_U)
-        new_low, new_rng = low + part * start.astype(_U), part * width.astype(_U)
-        low, rng = np.where(live, new_low, low), np.where(live, new_rng, rng)
-        at = np.flatnonzero(rng < _WORD)
-        if len(at):
-            lo, ra = low[at], rng[at]
-            across = (lo ^ (lo + ra - _U(1))) >= _WORD
-            ra = np.where(across, _WORD - (lo & _LOW), ra)
-            words[at, used[at]] = (lo >> _U(32)).astype(np.uint32)
-            used[at] += 1
-            low[at], rng[at] = lo << _U(32), ra << _U(32)
-        m.learn(sym)
-    words[m.lane, used] = (low >> _U(32)).astype(np.uint32)
-    words[m.lane, used + 1] = (low & _LOW).astype(np.uint32)
-    return words, used + 2
+    words, used = np.zeros((n, steps + 2), np.uint32), np.zeros(n, np.int64)
+    live, edges, known = n, _edges(steps, c), 0
+
+    def close(i: int, j: int) -> None:
+        words[lane[i:j], used[i:j]] = (low[i:j] >> _U(32)).astype(np.uint32)
+        words[lane[i:j], used[i:j] + 1] = (low[i:j] & _LOW).astype(np.uint32)
+        used[i:j] += 2
+
+    for t, end in zip(edges, edges[1:]):
+        if t % c.refresh == 0:
+            counts.learn(symbols[:, known:t].astype(np.int64))
+            known = t
+            freq, before = counts.shares()
+        if t % c.window == 0:
+            table = shares.table()
+        sym, own, kind = symbols[:, t:end].T.astype(np.int64), state[:, t:end].T + (lane * _LEVELS**2), way[:, t:end].T
+        share = table[own]
+        first, second = share & 0xFFFF, share >> 16
+        spot, rest = sym + lane * counts.width, (1 << _S) - second
+        start = np.where(kind == 0, 0, np.where(kind == 1, first << _T, (second << _T) + rest * before.ravel()[spot])).astype(_U)
+        width = np.where(kind == 0, first << _T, np.where(kind == 1, second - first << _T, rest * freq.ravel()[spot])).astype(_U)
+        for k in range(end - t):
+            if lengths[live - 1] <= t + k:
+                still = int((lengths > t + k).sum())
+                close(still, live)
+                live = still
+            lo, ra = low[:live], rng[:live]
+            part = ra >> _ALL
+            lo += part * start[k, :live]
+            np.multiply(part, width[k, :live], out=ra)
+            if moved := _narrow(lo, ra):
+                at, word = moved
+                words[at, used[at]] = word
+                used[at] += 1
+        shares.learn(own, kind)
+    close(0, live)
+    return words, used
 
 
 def decode_lanes(words: np.ndarray, lengths: np.ndarray, sizes: np.ndarray, c: Coding) -> np.ndarray:
     """The inverse of ``encode_lanes``; ``words`` has two columns of zeros at its end."""
-    m = _Lanes(sizes, c)
-    n, steps = m.n, int(lengths.max(initial=0))
-    out = np.zeros((n, steps), np.int64)
+    n, steps = len(sizes), int(lengths.max(initial=0))
+    counts, shares, lane = _Counts(sizes), _Shares(n), np.arange(n)
+    out = np.zeros((steps, n), np.uint16)  # one more than the symbol
     low, rng = np.zeros(n, _U), np.full(n, ~_U(0), _U)
-    wide = words.astype(_U)
-    code, used = (wide[:, 0] << _U(32)) | wide[:, 1], np.full(n, 2)
-    slots = m.find_table()
-    for t in range(steps):
-        if t and t % c.refresh == 0:
-            m.renew()
-            slots = m.find_table()
-        live = lengths > t
-        m.look()
-        whole = (m.n2 + m.n1 + m.n0) << _T
-        part = rng // whole.astype(_U)
-        value = np.minimum(((code - low) // part).astype(np.int64), whole - 1)
-        after2 = m.n2 << _T
-        after1 = after2 + (m.n1 << _T)
-        slot = np.maximum(value - after1, 0) // m.n0
-        sym = np.where(value < after2, m.g2, np.where(value < after1, m.g1, slots[m.lane, slot])).astype(np.int64)
-        sym = np.where(live, sym, 0)
-        start, width = _interval(m, sym)
-        low, rng = np.where(live, low + part * start.astype(_U), low), np.where(live, part * width.astype(_U), rng)
-        at = np.flatnonzero(rng < _WORD)
-        if len(at):
-            lo, ra = low[at], rng[at]
-            across = (lo ^ (lo + ra - _U(1))) >= _WORD
-            ra = np.where(across, _WORD - (lo & _LOW), ra)
-            code[at] = (code[at] << _U(32)) | wide[at, used[at]]
-            used[at] += 1
-            low[at], rng[at] = lo << _U(32), ra << _U(32)
-        m.learn(sym)
-        out[:, t] = sym
-    return out
+    flat, row = words.ravel().astype(np.uint32), lane * words.shape[1]
+    code, used = words[:, 0].astype(_U) << _U(32) | words[:, 1], row + 2
+    at2, at1 = np.zeros(n * c.slots, np.uint16), np.zeros(n * c.slots, np.uint16)  # guess << 3 | level
+    last, prior = np.zeros(n, np.int64), np.zeros(n, np.int64)
+    slot0, state0, find0, spot0 = lane * c.slots, lane * _LEVELS**2, lane << _T, lane * counts.width - 1
+    live, edges, known, five, one = n, _edges(steps, c), 0, np.uint16(_LEVELS), np.uint16(1)
+    for t, end in zip(edges, edges[1:]):
+        if t % c.refresh == 0:
+            counts.learn(np.maximum(out[known:t].T.astype(np.int64) - 1, 0))
+            known = t
+            freq, before = counts.shares()
+            both = (before << 14 | freq).ravel()
+            find = np.repeat(np.tile(np.arange(1, counts.width + 1, dtype=np.uint16), n), freq.ravel())
+        if t % c.window == 0:
+            table = shares.table()
+            table = (table >> 16) << (32 + _T) | (table & 0xFFFF) << _T
+        states, ways = np.tile(lane * _LEVELS**2, (end - t, 1)), np.zeros((end - t, n), np.uint8)
+        for k in range(end - t):
+            if lengths[live - 1] <= t + k:
+                live = int((lengths > t + k).sum())
+                last, prior, used = last[:live], prior[:live], used[:live]
+                slot0, state0, find0, spot0 = slot0[:live], state0[:live], find0[:live], spot0[:live]
+                low, rng, code = low[:live], rng[:live], code[:live]
+            s2, s1 = _place2(prior, last, c) + slot0, _place1(last, c) + slot0
+            e2, e1 = at2[s2], at1[s1]
+            g2, g1, l2, l1 = e2 >> 3, e1 >> 3, e2 & 7, e1 & 7
+            own = l2 * five + l1 * (g1 != g2) + state0
+            share = table[own]
+            first, second = share & 0xFFFFFFFF, share >> 32
+            part = rng >> _ALL
+            value = ((code - low) // part).view(np.int64)
+            is2, is1 = value < first, value < second
+            rest = (1 << _S) - (second >> _T)
+            slot = (np.maximum(value - second, 0) / rest).astype(np.int64)
+            sym = np.where(is1, np.where(is2, g2, g1), find[slot + find0])
+            spot = both[sym + spot0]
+            start = np.where(is1, first, second + rest * (spot >> 14))
+            start[is2] = 0
+            width = np.where(is1, np.where(is2, first, second - first), rest * (spot & 0x3FFF))
+            low += part * start.view(_U)
+            rng = part * width.view(_U)
+            if moved := _narrow(low, rng):
+                at = moved[0]
+                code[at] = code[at] << _U(32) | flat[used[at]]
+                used[at] += 1
+            top = (sym << 3) + one
+            at2[s2] = top + np.minimum(l2, 3) * is2
+            at1[s1] = top + np.minimum(l1, 3) * (g1 == sym)
+            prior, last = last, sym.astype(np.int64)
+            out[t + k, :live], states[k, :live], ways[k, :live] = sym, own, is1.view(np.uint8) + is2.view(np.uint8)
+        shares.learn(states, 2 - ways)
+    return np.maximum(out.T, 1) - np.uint16(1)
 
 
 def encode_segment(doc_ids: list[int | None], ids: list[np.ndarray], c: Coding = Coding()) -> bytes:
@@ -192,9 +272,17 @@ def encode_segment(doc_ids: list[int | None], ids: list[np.ndarray], c: Coding =
     alphabets, sizes, crcs = [], [], []
     symbols = np.zeros((len(cuts), min(c.block_ids, max(len(flat), 1))), np.uint16)
     lengths = np.array([min(c.block_ids, len(flat) - i) for i in cuts], dtype=np.int64)
+    place = np.zeros(int(flat.max(initial=0)) + 1, np.uint16) if flat.max(initial=0) < 1 << 20 else None
     for k, i in enumerate(cuts):
         part = flat[i : i + c.block_ids]
-        own, at = np.unique(part, return_inverse=True)
+        if place is None:
+            own, at = np.unique(part, return_inverse=True)
+        else:
+            place[part] = 1
+            own = np.flatnonzero(place).astype(np.uint32)
+            place[own] = np.arange(len(own))
+            at = place[part]
+            place[own] = 0
         symbols[k, : len(part)] = at
         alphabets.append(np.diff(own, prepend=np.uint32(0)))
         sizes.append(len(own))
@@ -205,7 +293,7 @@ def encode_segment(doc_ids: list[int | None], ids: list[np.ndarray], c: Coding =
     known = np.array([d is not None for d in doc_ids], dtype=np.uint8)
     table = np.array([d or 0 for d in doc_ids], dtype="<i8").tobytes() + known.tobytes() + np.array([len(x) for x in ids], dtype="<u4").tobytes()
     directory = np.array([used, sizes, crcs], dtype="<u4").tobytes() if len(cuts) else b""
-    record = MAGIC + struct.pack("<6I", len(ids), len(flat), c.block_ids, c.refresh, c.slots, len(letters)) + table + directory + letters + body.astype("<u4").tobytes()
+    record = MAGIC + struct.pack("<7I", len(ids), len(flat), c.block_ids, c.refresh, c.slots, c.window, len(letters)) + table + directory + letters + body.astype("<u4").tobytes()
     return record + struct.pack("<I", zlib.crc32(record))
 
 
@@ -213,8 +301,8 @@ def decode_segment(record: bytes) -> tuple[list[int | None], list[np.ndarray]]:
     """Document ids and their token ids. Raises ValueError if a checksum does not hold."""
     if record[:4] != MAGIC or zlib.crc32(record[:-4]) != struct.unpack("<I", record[-4:])[0]:
         raise ValueError("damaged segment")
-    docs, total, block, refresh, slots, letters_n = struct.unpack("<6I", record[4:28])
-    c, at = Coding(block, refresh=refresh, slots=slots), 28
+    docs, total, block, refresh, slots, window, letters_n = struct.unpack("<7I", record[4:32])
+    c, at = Coding(block, refresh=refresh, slots=slots, window=window), 32
     doc_ids = np.frombuffer(record, "<i8", docs, at)
     known = np.frombuffer(record, np.uint8, docs, at + 8 * docs)
     sizes = np.frombuffer(record, "<u4", docs, at + 9 * docs).astype(np.int64)
@@ -246,28 +334,35 @@ def decode_segment(record: bytes) -> tuple[list[int | None], list[np.ndarray]]:
 def write(docs: DataFrame, c: Coding = Coding(), vocabulary: str | None = None) -> DataFrame:
     """The stored segments: part, number in the part, n_ids, record. Documents are put in ascending
     order by ranges of doc_id, so texts are shuffled once and no task holds more than its range."""
-    ordered = docs.select("doc_id", "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id").withColumn("part", F.spark_partition_id())
+    ordered = docs.select("doc_id", "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text").withColumn("part", F.spark_partition_id())
 
     def run(batches):
         encode = tokens.encoder(vocabulary)
-        doc_ids, ids, held, number, part = [], [], 0, 0, 0
+        doc_ids, ids, held, number, part, full = [], [], 0, 0, 0, None
 
-        def close():
-            return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([number], pa.int32()), pa.array([held], pa.int64()), pa.array([encode_segment(doc_ids, ids, c)], pa.binary())], ["part", "number", "n_ids", "record"])
+        def close(k):
+            """A segment of the first k documents."""
+            record = encode_segment(doc_ids[:k], ids[:k], c)
+            return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([number], pa.int32()), pa.array([sum(map(len, ids[:k]))], pa.int64()), pa.array([record], pa.binary())], ["part", "number", "n_ids", "record"])
 
         for batch in batches:
-            for i in range(0, batch.num_rows, 256):
-                some = batch.slice(i, 256)
-                part = some.column(2)[0].as_py()
-                for doc, x in zip(some.column(0).to_pylist(), encode(some.column(1).to_pylist())):
+            for i, j, flat, bounds in encode.batches(batch.column(1)):
+                part = batch.column(2)[i].as_py()
+                for doc, a, b in zip(batch.column(0).slice(i, j - i).to_pylist(), bounds.tolist(), bounds[1:].tolist()):
+                    # A full segment is closed once a quarter of the next is there, so that the last of a
+                    # task is never a small one, whose few lanes would cost as many steps.
+                    if full is None and held >= c.segment_ids:
+                        full = len(ids)
+                    if full is not None and held >= 1.25 * c.segment_ids:
+                        yield close(full)
+                        doc_ids, ids, number, full = doc_ids[full:], ids[full:], number + 1, None
+                        held = sum(map(len, ids))
                     doc_ids.append(doc)
-                    ids.append(x)
-                    held += len(x)
-                    if held >= c.segment_ids:
-                        yield close()
-                        doc_ids, ids, held, number = [], [], 0, number + 1
+                    ids.append(flat[a:b])
+                    held += b - a
         if ids:
-            yield close()
+            yield close(len(ids))
+        tk.release()
 
     return materialize(ordered.mapInArrow(run, "part int, number int, n_ids long, record binary"), "segments")
 
@@ -283,6 +378,7 @@ def read(segments: DataFrame) -> DataFrame:
                 crcs = [zlib.crc32(x.astype("<u4").tobytes()) for x in ids]
                 n = len(ids)
                 yield pa.RecordBatch.from_arrays([pa.array([row["part"]] * n, pa.int32()), pa.array([row["number"]] * n, pa.int32()), pa.array(doc_ids, pa.int64()), pa.array(np.cumsum(sizes) - sizes), pa.array(sizes), pa.array(crcs, pa.int64())], ["part", "number", "doc_id", "inside", "n_tokens", "ids_crc32"])
+        tk.release()
 
     rows = segments.select("part", "number", "record").mapInArrow(run, "part int, number int, doc_id long, inside long, n_tokens long, ids_crc32 long")
     parts = segments.groupBy("part").agg(F.sum("n_ids").alias("n"))

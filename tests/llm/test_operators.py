@@ -225,7 +225,7 @@ def test_ppm_edge_cases(spark, odd, empty):
     assert ppm.adaptive_score("ab" * 50) > ppm.adaptive_score("".join(chr(97 + i * 7 % 26) for i in range(100))) and ppm.adaptive_score(None) == pytest.approx(-math.log10(256))
 
 
-@pytest.mark.parametrize("coding", [token_store.Coding(), token_store.Coding(block_ids=64, refresh=8, slots=64), token_store.Coding(block_ids=1, refresh=1, slots=16)])
+@pytest.mark.parametrize("coding", [token_store.Coding(), token_store.Coding(block_ids=64, refresh=8, slots=64), token_store.Coding(block_ids=1, refresh=1, slots=16), token_store.Coding(block_ids=100, refresh=30, slots=32, window=7)])
 def test_segments_round_trip(coding):
     r = np.random.default_rng(0)
     ids = [r.integers(0, 50257, n).astype(np.uint32) for n in (1, 5, 300)] + [np.zeros(500, np.uint32), np.tile(np.arange(7, dtype=np.uint32), 40), (r.zipf(1.3, 700) % 50257).astype(np.uint32)]
