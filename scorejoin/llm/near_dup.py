@@ -78,6 +78,7 @@ def signatures(docs: DataFrame, p: NearDup) -> DataFrame:
                 ends = np.concatenate(([0], np.cumsum(np.where(n > 0, p.coords, 0)))).astype(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(sig.view(np.int64).ravel()))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i).cast(pa.int64()), pa.array(n), pa.array(digests[:, 0].copy()), pa.array(digests[:, 1].copy()), lists], ["doc_id", "n", "h1", "h2", "sig"])
+        tk.release()
 
     return docs.select("doc_id", "text").where("doc_id IS NOT NULL").mapInArrow(run, "doc_id long, n long, h1 long, h2 long, sig array<long>")
 
@@ -147,6 +148,7 @@ def confirm(pairs: DataFrame, texts: DataFrame, p: NearDup) -> DataFrame:
             ends = np.concatenate(([0], np.cumsum([len(x[1]) for x in apart]))).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int64), *(x[1] for x in apart)])))
             yield pa.RecordBatch.from_arrays([batch.column(at["a"]), batch.column(at["b"]), pa.array(linked, pa.bool_()), pa.array([x[0] for x in apart], pa.int64()), lists], ["u", "v", "linked", "gap", "apart"])
+        tk.release()
 
     return pairs.mapInArrow(run, "u long, v long, linked boolean, gap long, apart array<long>")
 
@@ -205,9 +207,15 @@ def find(docs: DataFrame, p: NearDup = NearDup()) -> DataFrame:
 
 
 def deduplicate(docs: DataFrame, p: NearDup = NearDup()) -> DataFrame:
-    """The rows of ``docs`` but those that are a copy of one with a smaller id."""
+    """The rows of ``docs`` but those that are a copy of one with a smaller id; of several rows with one
+    doc_id, one stays. Rows with a null doc_id stay."""
     dropped = materialize(find(docs, p).where("NOT kept").select("doc_id"), "dropped")
-    return only_ids(docs, dropped, "doc_id", keep=False)
+    left = only_ids(docs, dropped, "doc_id", keep=False)
+    again = materialize(docs.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id"), "repeated")
+    if again.isEmpty():
+        return left
+    # Only rows of repeated ids are shuffled.
+    return only_ids(left, again, "doc_id", keep=False).unionByName(only_ids(left, again, "doc_id").dropDuplicates(["doc_id"]))
 
 
 ORACLE = r"""

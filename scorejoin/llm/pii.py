@@ -173,7 +173,9 @@ def mask(docs: DataFrame, how: Scoring = Scoring(), text: str = "text") -> DataF
     merged and named after the first. A null text stays null."""
     base, scored = spans(F.coalesce(F.col(text), F.lit("")), how)
     ordered = F.array_sort(F.transform(F.concat(base, scored), lambda s: F.struct(s["start"].alias("start"), (-s["end"]).alias("less"), s["end"].alias("end"), s["kind"].alias("kind"))))
-    held = docs.withColumn("_spans", ordered)
+    # A name that no column has, whatever the user calls theirs.
+    name = "spans_" + "_" * max(len(c) for c in docs.columns)
+    held = docs.withColumn(name, ordered)
     whole = F.col(text)
 
     def step(s: Column, x: Column) -> Column:
@@ -182,5 +184,5 @@ def mask(docs: DataFrame, how: Scoring = Scoring(), text: str = "text") -> DataF
         return F.struct(F.greatest(s["at"], x["end"]).alias("at"), F.when(fresh, F.concat(s["out"], gap, F.lit("["), x["kind"], F.lit("]"))).otherwise(s["out"]).alias("out"))
 
     state = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-    made = F.aggregate("_spans", state, step, lambda s: F.concat(s["out"], F.substring(whole, s["at"] + 1, F.length(whole))))
-    return held.withColumn(text, F.when(F.size("_spans") > 0, made).otherwise(whole)).drop("_spans")
+    made = F.aggregate(name, state, step, lambda s: F.concat(s["out"], F.substring(whole, s["at"] + 1, F.length(whole))))
+    return held.withColumn(text, F.when(F.size(name) > 0, made).otherwise(whole)).drop(name)

@@ -134,6 +134,7 @@ def train(docs: DataFrame, rated: DataFrame, g: Grading = Grading()) -> Model:
                 rows, cols = features(data[offs[i] : offs[j]], offs[i : j + 1] - offs[i], g.bits)
                 ends = np.concatenate(([0], np.cumsum(np.bincount(rows, minlength=j - i)))).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(ends), pa.array(cols.astype(np.int32)))], ["grade", "cols"])
+        tk.release()
 
     picked = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("grade", "text")
     got = picked.mapInArrow(run, "grade int, cols array<int>").toArrow()
@@ -158,6 +159,7 @@ def score(docs: DataFrame, model: Model, g: Grading = Grading()) -> DataFrame:
                 chance = np.concatenate((np.ones((j - i, 1)), tails), axis=1) - np.concatenate((tails, np.zeros((j - i, 1))), axis=1)
                 out = [s, tails.sum(axis=1), chance[:, 0], tails[:, -1], chance.argmax(axis=1).astype(np.int32), tails[:, -1] >= g.least_top]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i).cast(pa.int64()), *map(pa.array, out)], ["doc_id", "score", "expected_grade", "p_low", "p_top", "grade", "kept"])
+        tk.release()
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, score double, expected_grade double, p_low double, p_top double, grade int, kept boolean")
 
@@ -176,5 +178,6 @@ def keep(docs: DataFrame, model: Model, g: Grading = Grading()) -> DataFrame:
                 rows, cols = features(data[offs[i] : offs[j]], offs[i : j + 1] - offs[i], g.bits)
                 good[i:j] = m.tails(np.bincount(rows, m.weights[cols], minlength=j - i))[:, -1] >= g.least_top
             yield batch.filter(pa.array(good))
+        tk.release()
 
     return docs.mapInArrow(run, docs.schema)

@@ -133,6 +133,7 @@ def judge(docs: DataFrame, rules: LineRules = LineRules(), with_text: bool = Fal
                     columns.append(pa.array([x[0] for x in cleaned], pa.string()))
                     names.append("clean_text")
                 yield pa.RecordBatch.from_arrays(columns, names)
+        tk.release()
 
     return docs.select("doc_id", "text").mapInArrow(run, SCHEMA + (", clean_text string" if with_text else ""))
 

@@ -16,10 +16,14 @@ BROADCAST_IDS = 2_000_000
 def shared_dir(spark: SparkSession) -> str:
     """The folder every executor and the driver can reach, from ``spark.checkpoint.dir``.
 
-    Only where the setting is missing (tests on one machine) a temporary folder is made.
+    Only where the setting is missing on one machine (tests) a temporary folder is made; on a cluster
+    executors would not find each other's files there, so that is an error.
     """
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        master = spark.conf.get("spark.master", "local")
+        if not master.startswith("local") or master.startswith("local-cluster"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         found = "file://" + os.path.join(tempfile.gettempdir(), "scorejoin-shared")
     return found.rstrip("/") + "/scorejoin"
 
@@ -27,11 +31,14 @@ def shared_dir(spark: SparkSession) -> str:
 def materialize(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` once as Parquet into the shared folder and return a scan of it.
 
-    Cuts the lineage: a lost executor costs the tasks it ran, not the table.
+    Cuts the lineage: a lost executor costs the tasks it ran, not the table. The driver deletes the
+    table when it ends, as results that are not yet read need it until then.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(where)
     return spark.read.schema(df.schema).parquet(path)
 
 
