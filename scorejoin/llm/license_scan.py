@@ -84,8 +84,9 @@ def _rising(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out[::-1]
 
 
-def aligned(a: list, b: list, small: int = 40_000) -> int:
-    """How many items of ``a`` are matched with items of ``b``, in order."""
+def aligned(a: list, b: list) -> int:
+    """How many items of ``a`` are matched with items of ``b``, in order; a gap without anchors by its
+    longest common subsequence."""
     todo, matched = [(0, len(a), 0, len(b))], 0
     while todo:
         i, j, k, m = todo.pop()
@@ -102,7 +103,7 @@ def aligned(a: list, b: list, small: int = 40_000) -> int:
             matched += len(anchors)
             edges = [(i - 1, k - 1), *anchors, (j, m)]
             todo += [(p + 1, r, q + 1, s) for (p, q), (r, s) in zip(edges, edges[1:])]
-        elif (j - i) * (m - k) <= small:
+        else:
             matched += _common_length(a[i:j], b[k:m])
     return matched
 
@@ -166,5 +167,6 @@ def find(docs: DataFrame, scan: Scan = Scan()) -> DataFrame:
                     [batch.column(0).slice(i, j - i).cast(pa.int64()), pa.array([b[2] for b in best], pa.string()), pa.array([b[0] for b in best], pa.float64()), pa.array([sorted(x[2] for x in f) for f in found], pa.list_(pa.string()))],
                     ["doc_id", "license", "coverage", "licenses"],
                 )
+        tk.release()
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, license string, coverage double, licenses array<string>")
