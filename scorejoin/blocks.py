@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 from dataclasses import dataclass
 
@@ -11,6 +12,7 @@ from pyspark.sql import functions as F
 
 from .model import ScoreParams
 from .score import block_lower_bound, block_upper_bound, box_max_distance, box_min_distance, scored
+from .shared import stored
 
 
 @dataclass(frozen=True)
@@ -99,27 +101,68 @@ def grid_split(points: DataFrame, side: str, dims: int, widths: Sequence[float])
 
 def range_split(points: DataFrame, side: str, blocks: int) -> DataFrame:
     """Ranges of the first axis of about equal counts."""
-    cuts = points.approxQuantile(f"{side}0", [i / blocks for i in range(1, blocks)], 0.001) if blocks > 1 else []
-    code = F.lit(0).cast("long")
-    for c in sorted(set(cuts)):
-        code = code + F.when(F.col(f"{side}0") >= c, 1).otherwise(0)
-    return points.withColumn(f"{side}_block", code)
+    cuts = np.array(sorted(set(points.approxQuantile(f"{side}0", [i / blocks for i in range(1, blocks)], 0.1 / blocks))) if blocks > 1 else [], dtype=float)
+
+    def run(batches):
+        for pdf in batches:
+            yield pdf.assign(**{f"{side}_block": np.searchsorted(cuts, pdf[f"{side}0"].to_numpy(float), "right").astype(np.int64)})
+
+    return points.mapInPandas(run, ", ".join(f"{n} {t}" for n, t in points.dtypes) + f", {side}_block long")
 
 
-def summarize(points: DataFrame, side: str, dims: int) -> DataFrame:
+def laid_out(points: DataFrame, side: str, dims: int, block_rows: int, split_scale: str = "std", split: str = "variance") -> DataFrame:
+    """``points`` stored with ``{side}_block`` and ``{side}_coarse``, one folder a coarse block. Blocks next
+    to each other in the tree have neighbouring numbers, and about as many of them make a coarse
+    block as there are coarse blocks, at most 256."""
+    if split == "variance":
+        cut = variance_split(points, side, dims, block_rows, split_scale)
+    elif split == "range":
+        cut = range_split(points, side, max(1, -(-points.count() // block_rows)))
+    else:
+        raise ValueError("split must be variance or range")
+    cut = stored(cut, f"cut_{side}")
+    most = (cut.agg(F.max(f"{side}_block")).first()[0] or 0) + 1
+    fan = max(1, math.isqrt(most), -(-most // 256))
+    coarse = cut.withColumn(f"{side}_coarse", F.floor(F.col(f"{side}_block") / fan).cast("int"))
+    return stored(coarse.repartitionByRange(f"{side}_coarse", f"{side}_block", f"{side}_id").sortWithinPartitions(f"{side}_coarse", f"{side}_block"), f"blocks_{side}", by=f"{side}_coarse")
+
+
+def summarize(points: DataFrame, side: str, dims: int, *also: str) -> DataFrame:
     """One row a block: rows, bounds of the axes and of the confidence; combined before the shuffle."""
     box = [f(f"{side}{i}").alias(f"{side}_{n}{i}") for i in range(dims) for n, f in (("lo", F.min), ("hi", F.max))]
-    return points.groupBy(f"{side}_block").agg(F.count("*").alias(f"{side}_n"), *box, F.min(f"{side}_p").alias(f"{side}_p_lo"), F.max(f"{side}_p").alias(f"{side}_p_hi"))
+    return points.groupBy(f"{side}_block", *also).agg(F.count("*").alias(f"{side}_n"), *box, F.min(f"{side}_p").alias(f"{side}_p_lo"), F.max(f"{side}_p").alias(f"{side}_p_hi"))
 
 
-def bounded_pairs(sa: DataFrame, sb: DataFrame, dims: int, params: ScoreParams) -> DataFrame:
-    """All pairs of blocks with d_lb, s_ub and s_lb. Blocks are few by choice of their size, points
-    never meet here."""
+def _with_bounds(pairs: DataFrame, dims: int, params: ScoreParams) -> DataFrame:
     side = lambda s, n: [F.col(f"{s}_{n}{i}") for i in range(dims)]
     box = (side("a", "lo"), side("a", "hi"), side("b", "lo"), side("b", "hi"))
-    out = sa.crossJoin(sb).withColumn("d_lb", box_min_distance(*box, params)).withColumn("d_ub", box_max_distance(*box, params))
+    out = pairs.withColumn("d_lb", box_min_distance(*box, params)).withColumn("d_ub", box_max_distance(*box, params))
     out = out.withColumn("s_ub", block_upper_bound(F.col("a_p_hi"), F.col("b_p_hi"), F.col("d_lb"), params.lam))
-    return out.withColumn("s_lb", block_lower_bound(F.col("a_p_lo"), F.col("b_p_lo"), F.col("d_ub"), params.lam)).select("a_block", "b_block", "a_n", "b_n", "d_lb", "s_ub", "s_lb")
+    return out.withColumn("s_lb", block_lower_bound(F.col("a_p_lo"), F.col("b_p_lo"), F.col("d_ub"), params.lam))
+
+
+def bounded_pairs(sa: DataFrame, sb: DataFrame, dims: int, params: ScoreParams) -> DataFrame:
+    """All pairs of blocks with d_lb, s_ub and s_lb. Blocks are few by choice of their size, points
+    never meet here."""
+    return _with_bounds(sa.crossJoin(sb), dims, params).select("a_block", "b_block", "a_n", "b_n", "d_lb", "s_ub", "s_lb")
+
+
+def coarser(summary: DataFrame, side: str, dims: int) -> DataFrame:
+    """Summaries of blocks put together to those of coarse blocks."""
+    box = [f(f"{side}_{n}{i}").alias(f"{side}_{n}{i}") for i in range(dims) for n, f in (("lo", F.min), ("hi", F.max))]
+    return summary.groupBy(f"{side}_coarse").agg(F.sum(f"{side}_n").alias(f"{side}_n"), *box, F.min(f"{side}_p_lo").alias(f"{side}_p_lo"), F.max(f"{side}_p_hi").alias(f"{side}_p_hi"))
+
+
+def schedule_tiers(a: DataFrame, b: DataFrame, dims: int, params: ScoreParams, key: str, tau: float) -> tuple[DataFrame, tuple[int, int]]:
+    """The schedule of laid out points whose bound reaches ``tau``, and how many pairs of blocks and of
+    points there are in all. At most 256 by 256 pairs of coarse blocks are looked at; the blocks of
+    those that reach tau meet by an equi-join, and only pairs that reach it themselves remain."""
+    sa, sb = (stored(summarize(s, n, dims, f"{n}_coarse"), f"summary_{n}") for s, n in ((a, "a"), (b, "b")))
+    count = [s.agg(F.count("*").alias("blocks"), F.coalesce(F.sum(f"{n}_n"), F.lit(0)).alias("points")).first() for s, n in ((sa, "a"), (sb, "b"))]
+    wide = _with_bounds(coarser(sa, "a", dims).crossJoin(F.broadcast(coarser(sb, "b", dims))), dims, params).where(F.col("s_ub") >= tau).select("a_coarse", "b_coarse")
+    met = sa.join(F.broadcast(wide), "a_coarse").join(sb, "b_coarse")
+    pairs = _with_bounds(met, dims, params).where(F.col("s_ub") >= tau).select("a_block", "b_block", "a_coarse", "b_coarse", "a_n", "b_n", "d_lb", "s_ub", "s_lb")
+    return ordered(a, b, pairs, dims, params, key), (count[0].blocks * count[1].blocks, count[0].points * count[1].points)
 
 
 def true_best(a: DataFrame, b: DataFrame, pairs: DataFrame, dims: int, params: ScoreParams) -> DataFrame:
@@ -129,9 +172,13 @@ def true_best(a: DataFrame, b: DataFrame, pairs: DataFrame, dims: int, params: S
 
 
 def schedule(a: DataFrame, b: DataFrame, dims: int, params: ScoreParams, key: str = "upper", sample_rows: int = 8) -> DataFrame:
+    """All pairs of blocks with their ``order_key`` (see ``ordered``)."""
+    return ordered(a, b, bounded_pairs(summarize(a, "a", dims), summarize(b, "b", dims), dims, params), dims, params, key, sample_rows)
+
+
+def ordered(a: DataFrame, b: DataFrame, pairs: DataFrame, dims: int, params: ScoreParams, key: str = "upper", sample_rows: int = 8) -> DataFrame:
     """Block pairs with ``order_key``: upper (the bound), sample (best of a few rows of each block),
     evd (expected best by an extreme-value fit to the samples), true (the exact best)."""
-    pairs = bounded_pairs(summarize(a, "a", dims), summarize(b, "b", dims), dims, params)
     if key == "upper":
         return pairs.withColumn("order_key", F.col("s_ub"))
     if key == "true":
@@ -150,8 +197,9 @@ def schedule(a: DataFrame, b: DataFrame, dims: int, params: ScoreParams, key: st
     if key == "evd":
         from . import evd
 
-        k, m, s = evd.fit(out.where("s_max > 0").select((F.col("s_max") / F.col("s_ub")).alias("m")))
-        growth = evd.mean(k, m, s)
+        out = stored(out, "sampled")
+        shares = out.where("s_max > 0").select((F.col("s_max") / F.col("s_ub")).alias("m"))
+        growth = 0.0 if shares.isEmpty() else evd.mean(*evd.fit(shares))
         out = out.withColumn("order_key", F.least(F.col("s_ub"), F.greatest(F.col("order_key"), F.col("s_ub") * F.lit(growth))))
     return out.drop("s_max")
 

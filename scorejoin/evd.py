@@ -5,12 +5,15 @@ Location mu, scale sigma, shape kappa; with kappa below 0 the support ends at mu
 
 from __future__ import annotations
 
+import itertools
 import math
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .shared import stored
+
 
 def _base(s: Column, kappa: float, mu: float, sigma: float) -> Column:
     return F.lit(1.0) + F.lit(kappa) * (s - F.lit(mu)) / F.lit(sigma)
@@ -62,15 +65,21 @@ def deviation(kappa: float, mu: float, sigma: float) -> float:
 
 
 def l_moments(maxima: DataFrame, column: str = "m") -> tuple[float, float, float]:
-    """First two L-moments and L-skewness, by ranks: one sort of the maxima (one a block pair)."""
+    """First two L-moments and L-skewness, by ranks: the maxima (one a block pair) are stored in order in
+    ranges, and ranks go on from the counts of the ranges before (a number for each task)."""
     from pyspark.sql.window import Window
 
-    m = maxima.where(F.col(column).isNotNull()).select(F.col(column).alias("m"))
-    r = m.withColumn("j", F.row_number().over(Window.orderBy("m")) - 1)
-    n = F.count("*").over(Window.partitionBy())
-    got = r.withColumn("n", n).agg(F.avg("m").alias("b0"), F.avg(F.col("m") * F.col("j") / F.greatest(F.col("n") - 1, F.lit(1))).alias("b1"), F.avg(F.col("m") * F.col("j") * (F.col("j") - 1) / F.greatest((F.col("n") - 1) * (F.col("n") - 2), F.lit(1))).alias("b2")).first()
-    if got.b0 is None:
+    m = maxima.where(F.col(column).isNotNull()).select(F.col(column).cast("double").alias("m"))
+    m = stored(m.repartitionByRange("m").withColumn("part", F.spark_partition_id()), "maxima")
+    sizes = {r.part: r.n for r in m.groupBy("part").agg(F.count("*").alias("n")).collect()}
+    n = sum(sizes.values())
+    if not n:
         raise ValueError("no maxima")
+    before = list(itertools.accumulate((sizes[p] for p in sorted(sizes)), initial=0))
+    offsets = F.broadcast(m.sparkSession.createDataFrame(list(zip(sorted(sizes), before)), "part int, before long"))
+    j = F.col("before") + F.row_number().over(Window.partitionBy("part").orderBy("m")) - 1
+    ranked = m.join(offsets, "part").withColumn("j", j.cast("double"))
+    got = ranked.agg(F.avg("m").alias("b0"), F.avg(F.col("m") * F.col("j") / max(n - 1, 1)).alias("b1"), F.avg(F.col("m") * F.col("j") * (F.col("j") - 1) / max((n - 1) * (n - 2), 1)).alias("b2")).first()
     l1, l2, l3 = got.b0, 2 * got.b1 - got.b0, 6 * got.b2 - 6 * got.b1 + got.b0
     return l1, l2, l3 / l2 if l2 else 0.0
 

@@ -5,12 +5,14 @@ comparison are left to one column expression, so all methods agree to the bit. `
 tests a little, so no pair is lost to rounding.
 
 Counters: inserted, skipped (hopeless points of the first set), probes, probed (entries looked at),
-reported (candidates), false_positives (reported though the pair misses tau).
+reported (candidates), resident (entries held at once, at most).
 """
 
 from __future__ import annotations
 
+import itertools
 import math
+import time
 from bisect import bisect_left, bisect_right, insort
 from collections import Counter
 
@@ -83,59 +85,123 @@ def event(xa, pa, xb, pb, lam, tau, metric="l1", lp=None):
             count["probed"] += len(hits)
             ia += hits
             ib += [i] * len(hits)
+        count["resident"] = max(count["resident"], len(ahead) + len(behind))
     count["reported"] = len(ia)
     return np.array(ia, np.int64), np.array(ib, np.int64), count
 
 
+def _prefixes(n: int, group_a: np.ndarray, rank: np.ndarray, group_b: np.ndarray, below: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """All (i, j) of one group with ``rank[i] < below[j]``, ranks being below n: each group is sorted by rank, so the hits of
+    a j are a run. One sort, two searches a j, and the hits."""
+    key = group_a * (n + 1) + rank
+    order = np.argsort(key, kind="stable")
+    key = key[order]
+    first = np.searchsorted(key, group_b * (n + 1))
+    hits = np.searchsorted(key, group_b * (n + 1) + np.minimum(below, n)) - first
+    run = np.repeat(first - (np.cumsum(hits) - hits), hits) + np.arange(int(hits.sum()))
+    return order[run], np.repeat(np.arange(len(group_b)), hits)
+
+
+def dominated(ranks: list[np.ndarray], below: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """All (i, j) with ``ranks[d][i] < below[d][j]`` for every key d; ranks are 0 .. n - 1.
+
+    A layered structure: rows sorted by the first key are blocks of 1, 2, 4, .. rows; the prefix a j
+    may have falls into one block for each bit of its length. In such a block the next key is
+    treated the same way, in the last layer the hits are a run. Only hits are ever looked at."""
+    n, m = len(ranks[0]), len(below[0])
+    none = np.zeros(0, np.int64)
+    ia, ib = [none], [none]
+
+    def layer(d: int, i: np.ndarray, group_a: np.ndarray, j: np.ndarray, group_b: np.ndarray) -> None:
+        if not len(i) or not len(j):
+            return
+        if d == len(ranks) - 1:
+            at, to = _prefixes(n, group_a, ranks[d][i], group_b, below[d][j])
+            ia.append(i[at])
+            ib.append(j[to])
+            return
+        key = group_a * (n + 1) + ranks[d][i]
+        order = np.argsort(key, kind="stable")
+        key, i, group_a = key[order], i[order], group_a[order]
+        first = np.searchsorted(key, group_b * (n + 1))
+        prefix = np.searchsorted(key, group_b * (n + 1) + np.minimum(below[d][j], n)) - first
+        place = np.arange(len(i)) - np.searchsorted(group_a, group_a)
+        for bit in range(int(prefix.max(initial=0)).bit_length()):
+            has = np.flatnonzero(prefix >> bit & 1)
+            if not len(has):
+                continue
+            block = group_b[has] * (n + 1) + (prefix[has] >> bit) - 1
+            asked, to = np.unique(block, return_inverse=True)
+            mine = group_a * (n + 1) + (place >> bit)
+            at = np.minimum(np.searchsorted(asked, mine), len(asked) - 1)
+            of = np.flatnonzero(asked[at] == mine)
+            layer(d + 1, i[of], at[of], j[has], to)
+
+    layer(0, np.arange(n), np.zeros(n, np.int64), np.arange(m), np.zeros(m, np.int64))
+    return np.concatenate(ia), np.concatenate(ib)
+
+
+def _ranked(a: np.ndarray, b: np.ndarray, side: str) -> tuple[np.ndarray, np.ndarray]:
+    """Ranks of ``a``, and for each of ``b`` how many of ``a`` are below it (``right``: or equal)."""
+    order = np.argsort(a, kind="stable")
+    rank = np.empty(len(a), np.int64)
+    rank[order] = np.arange(len(a))
+    return rank, np.searchsorted(a[order], b, side)
+
+
 def mergetree(xa, pa, xb, pb, lam, tau, metric="l1", lp=None):
-    """One dimension, static: the intervals that hold b's interval, by a merge-sort tree."""
+    """One dimension, static: the bases that hold b's interval, by starts and ends as two keys."""
     r = (np.log(pa) + math.log(lam) - math.log(tau)) / lam
     keep = np.flatnonzero(r >= -SLACK)
-    count = Counter(skipped=len(pa) - len(keep), inserted=len(keep), probes=len(pb))
-    lo, hi = xa[keep, 0] - r[keep], xa[keep, 0] + r[keep]
-    order = np.argsort(lo, kind="stable")
-    lo, hi, keep = lo[order], hi[order], keep[order]
     w = np.log(pb) / lam
     s = SLACK * (1 + np.abs(xb[:, 0]))
-    left, right = xb[:, 0] + w + s, xb[:, 0] - w - s
-    prefix = np.searchsorted(lo, left, "right")
-    ia, ib = [], []
-    size = 1
-    while size <= max(1, len(keep)):
-        # Nodes of this size: the prefix of b ends in one of them if it has this bit.
-        has = np.flatnonzero(prefix & size)
-        if len(has):
-            start = (prefix[has] & ~(2 * size - 1)).astype(np.int64)
-            for node in np.unique(start):
-                part = hi[node : node + size]
-                turn = np.argsort(-part, kind="stable")
-                js = has[start == node]
-                n = np.searchsorted(-part[turn], -right[js], "right")
-                ib.append(np.repeat(js, n))
-                ia.append(keep[node + turn[np.concatenate([np.zeros(0, np.int64), *(np.arange(k) for k in n)])]])
-        size *= 2
-    ia = np.concatenate([np.zeros(0, np.int64), *ia])
-    ib = np.concatenate([np.zeros(0, np.int64), *ib])
+    lo, hi = xa[keep, 0] - r[keep], xa[keep, 0] + r[keep]
+    starts, ends = _ranked(lo, xb[:, 0] + w + s, "right"), _ranked(-hi, -(xb[:, 0] - w - s), "right")
+    ia, ib = dominated([starts[0], ends[0]], [starts[1], ends[1]])
+    return keep[ia], ib, Counter(skipped=len(pa) - len(keep), inserted=len(keep), probes=len(pb), probed=len(ia), reported=len(ia), resident=len(keep))
+
+
+def _signs(dims: int) -> list[tuple[int, ...]]:
+    """The orthants of a point: for each axis, whether partners lie at or above it, or below it."""
+    return list(itertools.product((1, -1), repeat=dims))
+
+
+def _face_keys(sign: tuple[int, ...], x: np.ndarray, add: np.ndarray, lam: float) -> np.ndarray:
+    return add - lam * (x * np.array(sign)).sum(axis=1)
+
+
+def orthants(xa, pa, xb, pb, lam, tau, metric="l1", lp=None):
+    """Any dimension, L1: one face of each orthant of each point is a plane of fixed slopes, kept as one
+    number. A partner must lie in the orthant (a test on each axis) and on or above the face: all
+    these keys together are one search, so no point that fails one of them is looked at."""
+    keep = np.flatnonzero(np.log(pa) + math.log(lam) - math.log(tau) >= -SLACK * lam)
+    count: Counter = Counter(skipped=len(pa) - len(keep), inserted=len(keep), probes=len(pb), resident=len(keep))
+    ia, ib = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    x, low = xa[keep], math.log(tau) - math.log(lam) - np.log(pa[keep])
+    for sign in _signs(xa.shape[1]):
+        h = _face_keys(sign, xb, np.log(pb), lam)
+        keys = [_ranked(_face_keys(sign, x, low, lam), h + SLACK * (1 + np.abs(h)), "right")]
+        # The side tests prune most, so they are the inner layers' groups; ties belong to the upper side.
+        keys += [_ranked(s * x[:, d], s * xb[:, d], "right" if s > 0 else "left") for d, s in enumerate(sign)]
+        i, j = dominated([k[0] for k in keys[1:]] + [keys[0][0]], [k[1] for k in keys[1:]] + [keys[0][1]])
+        ia.append(keep[i])
+        ib.append(j)
+    ia, ib = np.concatenate(ia), np.concatenate(ib)
     count["probed"] = count["reported"] = len(ia)
     return ia, ib, count
 
 
-def _quadrants(xa, pa, lam, tau):
-    c = math.log(tau) - math.log(lam) - np.log(pa)
-    x, y = xa[:, 0], xa[:, 1]
-    return [c - lam * x - lam * y, c + lam * x - lam * y, c + lam * x + lam * y, c - lam * x + lam * y]
-
-
-def sweep2d(xa, pa, xb, pb, lam, tau, metric="l1", lp=None, mode: str = "checked"):
-    """Two dimensions, L1: a line passes over x. West faces (quadrants 2 and 3) are kept from the
-    start of a base to its centre, east faces (1 and 4) from there to its end, each in a list ordered
-    by face number. ``checked`` tests the side of y while reading a list, ``postcheck`` reads all
-    hits of a list first and tests them after, ``unchecked`` leaves the test out (and so reports
-    points that lie behind a face but outside its quadrant)."""
+def face_lists(xa, pa, xb, pb, lam, tau, metric="l1", lp=None, mode: str = "postcheck"):
+    """The rejected forms in two dimensions, L1: a line passes over x, and the faces it meets are kept in
+    one list a quadrant, ordered by face number alone. ``postcheck`` reads all hits of a list and
+    tests the side of y of each, so it looks at points that lie elsewhere; ``unchecked`` leaves the test
+    out, and so reports points that lie behind a face but outside its quadrant."""
     r = (np.log(pa) + math.log(lam) - math.log(tau)) / lam
-    g = _quadrants(xa, pa, lam, tau)
+    low = math.log(tau) - math.log(lam) - np.log(pa)
+    quadrants = [(1, 1), (-1, 1), (-1, -1), (1, -1)]
+    g = [_face_keys(q, xa, low, lam) for q in quadrants]
     x, y = xa[:, 0], xa[:, 1]
-    count: Counter = Counter()
+    count: Counter = Counter(probes=len(pb))
     moves = []
     for i in range(len(x)):
         if r[i] < -SLACK:
@@ -163,15 +229,12 @@ def sweep2d(xa, pa, xb, pb, lam, tau, metric="l1", lp=None, mode: str = "checked
         elif kind == 3:
             drop(0, i), drop(3, i)
         else:
-            u, v = xb[i]
-            h = np.log(pb[i]) + lam * np.array([-u - v, u - v, u + v, -u + v])
-            count["probes"] += 1
-            for q in range(4):
-                hits = [e[1] for e in faces[q][: bisect_right(faces[q], (h[q] + SLACK * (1 + abs(h[q])), len(x)))]]
+            for q, sign in enumerate(quadrants):
+                h = _face_keys(sign, xb[i : i + 1], np.log(pb[i : i + 1]), lam)[0]
+                hits = [e[1] for e in faces[q][: bisect_right(faces[q], (h + SLACK * (1 + abs(h)), len(x)))]]
                 count["probed"] += len(hits)
-                if mode != "unchecked":
-                    north = q in (0, 1)
-                    hits = [k for k in hits if (v >= y[k]) == north]
+                if mode == "postcheck":
+                    hits = [k for k in hits if (xb[i, 1] >= y[k]) == (q < 2)]
                 ia += hits
                 ib += [i] * len(hits)
     count["reported"] = len(ia)
@@ -269,6 +332,62 @@ def topk(xa, pa, xb, pb, lam, tau, k, metric="l1", lp=None, size: int = 256, sch
     return best_a, best_b, count
 
 
+def topk_sweep(xa, pa, xb, pb, lam, tau, k, metric="l1", lp=None, trace: list | None = None, most: int = 1 << 18):
+    """The k best pairs that reach tau, L1, by a line that passes over the first axis with a rising
+    threshold. The faces of all open bases are kept sorted, one list an orthant, and stay as they are:
+    what a risen threshold would take off every base is taken off ln p of the probing point, as one
+    offset. Points are probed in batches along the line, each up to twice the one before and of at most
+    ``most`` pairs of point and open base, and after each the threshold rises to the k-th best so far.
+
+    Returns index arrays (every pair that was among the best when it was met) and counters; ``trace``
+    gets (pairs looked at, threshold, place on the line, seconds) at each rise."""
+    began, rising = time.perf_counter(), TauOffset(tau)
+    r = (np.log(pa) + math.log(lam) - math.log(tau)) / lam
+    keep = np.flatnonzero(r >= -SLACK)
+    count: Counter = Counter(skipped=len(pa) - len(keep), inserted=len(keep), probes=len(pb))
+    far = np.maximum(r[keep], 0.0) + SLACK * (1 + np.abs(xa[keep, 0]))
+    start, end = xa[keep, 0] - far, xa[keep, 0] + far
+    by_start = np.argsort(start, kind="stable")
+    low = math.log(tau) - math.log(lam) - np.log(pa[keep])
+    signs = _signs(xa.shape[1])
+    g = [_face_keys(sign, xa[keep], low, lam) for sign in signs]
+    line = np.argsort(xb[:, 0], kind="stable")
+    best_s, best_a, best_b = np.zeros(0), np.zeros(0, np.int64), np.zeros(0, np.int64)
+    opens_before = np.searchsorted(start[by_start], xb[line, 0], "right")
+    opened, live, at, step = 0, np.zeros(0, np.int64), 0, 32
+    while at < len(line):
+        step *= 2
+        while step > 1 and step * (len(live) + opens_before[min(at + step, len(line)) - 1] - opened) > most:
+            step //= 2
+        points = line[at : at + step]
+        at += len(points)
+        upto = int(opens_before[at - 1])
+        live = np.concatenate((live, by_start[opened:upto]))
+        live, opened = live[end[live] >= xb[points[0], 0]], upto
+        count["resident"] = max(count["resident"], len(live))
+        weight = np.log(pb[points]) - rising.offset
+        for sign, face in zip(signs, g):
+            order = live[np.argsort(face[live], kind="stable")]
+            h = _face_keys(sign, xb[points], weight, lam)
+            hits = np.searchsorted(face[order], h + SLACK * (1 + np.abs(h)), "right")
+            i = order[np.arange(int(hits.sum())) - np.repeat(np.cumsum(hits) - hits, hits)]
+            j = np.repeat(points, hits)
+            count["probed"] += len(i)
+            gap = xb[j] - xa[keep[i]]
+            inside = np.all([(gap[:, d] >= 0) if s > 0 else (gap[:, d] < 0) for d, s in enumerate(sign)], axis=0)
+            i, j, gap = keep[i[inside]], j[inside], gap[inside]
+            best_s = np.concatenate((best_s, np.log(pa[i]) + np.log(pb[j]) + math.log(lam) - lam * np.abs(gap).sum(axis=1)))
+            best_a, best_b = np.concatenate((best_a, i)), np.concatenate((best_b, j))
+        if len(best_s) >= k:
+            kth = np.partition(best_s, len(best_s) - k)[len(best_s) - k]
+            top = best_s >= kth - SLACK
+            best_s, best_a, best_b = best_s[top], best_a[top], best_b[top]
+            if rising.rise(math.exp(kth)) and trace is not None:
+                trace.append((count["probed"], rising.tau, float(xb[points[-1], 0]), time.perf_counter() - began))
+    count["reported"] = len(best_a)
+    return best_a, best_b, count
+
+
 def quadrant_split(xa, pa, xb, pb, lam, tau, metric="l1", lp=None, leaf: int = 64):
     """Divide and conquer on two boxes: a pair of boxes whose bound misses tau is dropped, small
     pairs are scored densely, others are split at the middle of every axis, confidence included."""
@@ -302,6 +421,8 @@ def quadrant_split(xa, pa, xb, pb, lam, tau, metric="l1", lp=None, leaf: int = 6
     return ia, ib, count
 
 
-KERNELS_1D = {"event": event, "mergetree": mergetree, "block": block, "nlj": nlj, "dnc": quadrant_split}
+KERNELS_1D = {"event": event, "mergetree": mergetree, "orthants": orthants, "block": block, "nlj": nlj, "dnc": quadrant_split}
+#: Any metric; the others ask for L1.
 KERNELS_ND = {"block": block, "nlj": nlj, "dnc": quadrant_split}
-KERNELS_2D = KERNELS_ND | {"event": sweep2d, "postcheck": lambda *a, **k: sweep2d(*a, **k, mode="postcheck"), "unchecked": lambda *a, **k: sweep2d(*a, **k, mode="unchecked")}
+KERNELS_L1 = KERNELS_ND | {"orthants": orthants}
+KERNELS_2D = KERNELS_L1 | {"postcheck": face_lists, "unchecked": lambda *a, **k: face_lists(*a, **k, mode="unchecked")}

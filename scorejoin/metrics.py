@@ -7,9 +7,10 @@ import math
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .cells import meet
 from .model import PointSet, ScoreParams
-from .score import can_match, segment_keys
-from .threshold import kernel_counters
+from .score import can_match, scored, segment_keys
+from .threshold import floor_filter, kernel_counters, placed
 from .topk import Run
 
 
@@ -92,3 +93,21 @@ def counters(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernels:
         one = kernel_counters(a, b, params, tau, name).select(F.lit(name).alias("kernel"), "counter", "amount")
         out = one if out is None else out.unionByName(one)
     return out
+
+
+def placement(a: PointSet, b: PointSet, params: ScoreParams, tau: float, levels: int = 3) -> DataFrame:
+    """What the cell join moves and looks at, one row: rows above the floors and placed rows of either
+    side, pairs that meet in a cell, and results."""
+    da, db = floor_filter(a, b, params, tau)
+    pa, pb = placed(a, b, params, tau, levels)
+    met = meet(pa, pb, a.dims)
+    ours = scored(met, a.dims, params).agg(F.count("*").alias("candidates"), F.count_if(F.col("score") >= tau).alias("results"))
+    n = lambda df, name: df.agg(F.count("*").alias(name))
+    return n(da, "a_rows").crossJoin(n(pa, "a_placed")).crossJoin(n(db, "b_rows")).crossJoin(n(pb, "b_placed")).crossJoin(ours)
+
+
+def slopes(measured: DataFrame, by: str = "method") -> DataFrame:
+    """The power of the problem size that the time of each method follows: the slope of log seconds over
+    log pairs, and how well it fits."""
+    y, x = F.ln("seconds"), F.ln(F.col("pairs").cast("double"))
+    return measured.groupBy(by).agg(F.count("*").alias("sizes"), F.regr_slope(y, x).alias("power"), F.regr_r2(y, x).alias("fit"))

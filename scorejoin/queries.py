@@ -10,7 +10,7 @@ import os
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import blocks, dnc, evd, metrics, objects, planner, streaming, threshold, topk, workloads
+from . import blocks, dnc, evd, experiments, metrics, objects, planner, streaming, threshold, topk, workloads
 from .model import PointSet, ScoreParams
 from .score import scored
 from .shared import stored
@@ -133,7 +133,7 @@ def schedule_grid(spark, sf_dir):
 def true_best_grid(spark, sf_dir):
     """Block pairs whose exact best is compared with the bound: it is never above it."""
     a, b, params, _ = _gridded(spark, sf_dir)
-    pairs = blocks.schedule(a, b, 2, params).where("s_ub >= 0.01")
+    pairs = blocks.schedule(a, b, 2, params)
     t = blocks.true_best(a, b, pairs, 2, params).join(pairs, ["a_block", "b_block"])
     return t.select("a_block", "b_block", F.round("s_max", 9).alias("s_max"), (F.col("s_max") <= F.col("s_ub")).alias("bounded"))
 
@@ -141,14 +141,14 @@ def true_best_grid(spark, sf_dir):
 def survival_by_wave(spark, sf_dir):
     a, b, params, _ = _w(spark, sf_dir, "W2")
     run = topk.Run()
-    topk.scheduled_topk(a, b, params, K, 128, first=16, run=run).count()
+    topk.scheduled_topk(a, b, params, K, 128, first=16, run=run, seed=False).count()
     return metrics.waves(spark, run).select("wave", "pairs", "point_pairs", "tau", "best_bound")
 
 
 def survival_ratios(spark, sf_dir):
     a, b, params, _ = _w(spark, sf_dir, "W2")
     run = topk.Run()
-    topk.scheduled_topk(a, b, params, K, 128, run=run).count()
+    topk.scheduled_topk(a, b, params, K, 128, run=run, seed=False).count()
     return metrics.survival(spark, run)
 
 
@@ -276,7 +276,124 @@ def counters_1d(spark, sf_dir):
 
 def counters_2d(spark, sf_dir):
     a, b, params, tau = _w(spark, sf_dir, "W2")
-    return metrics.counters(a, b, params, tau, ["event", "postcheck", "unchecked"])
+    return metrics.counters(a, b, params, tau, ["orthants", "postcheck", "unchecked"])
+
+
+def counters_3d(spark, sf_dir):
+    a, b, params, tau = _w(spark, sf_dir, "W6")
+    return metrics.counters(a, b, params, tau, ["orthants", "block"])
+
+
+def placement_2d(spark, sf_dir):
+    return metrics.placement(*_w(spark, sf_dir, "W2"))
+
+
+def enlarged_groups(spark, sf_dir):
+    """Copies of each customer's orders, moved by themselves."""
+    df = workloads.enlarge_groups(workloads.pt_orders(spark, sf_dir).select("id", "cls", "x", "y", "p", "o_custkey"), 4, "o_custkey", ("x", "y"))
+    return df.groupBy("cls").agg(F.count("*").alias("n"), F.countDistinct("id").alias("ids"), F.round(F.min("x"), 6).alias("x_lo"), F.round(F.max("x"), 6).alias("x_hi"), F.round(F.avg("x"), 6).alias("x_mean"), F.round(F.avg("y"), 6).alias("y_mean"))
+
+
+def threshold_scaling(spark, sf_dir):
+    return experiments.threshold_methods(spark, sf_dir, factors=(1, 4), warm=False)
+
+
+def threshold_powers(spark, sf_dir):
+    return metrics.slopes(experiments.threshold_methods(spark, sf_dir, factors=(1, 2, 4), warm=False, only=("sweep", "cells", "nlj")))
+
+
+def topk_scaling(spark, sf_dir):
+    return experiments.topk_methods(spark, sf_dir, factors=(1, 4), warm=False)
+
+
+def block_sizes(spark, sf_dir):
+    return experiments.block_sizes(spark, sf_dir)
+
+
+def threshold_rise(spark, sf_dir):
+    return experiments.threshold_rise(spark, sf_dir)
+
+
+def evd_by_block_size(spark, sf_dir):
+    return experiments.evd_sweep(spark, sf_dir)
+
+
+def dimensions(spark, sf_dir):
+    return experiments.dimensions(spark, sf_dir)
+
+
+def lateral_events(spark, sf_dir):
+    """The two best errors of the same user for each click."""
+    e = workloads.pt_events(spark, sf_dir).select("id", "user_id", "x", "p", "cls")
+    out = threshold.lateral_best(e.where("cls = 'click'"), e.where("cls = 'error'"), ScoreParams(0.5), 2, "user_id")
+    return out.select("a_id", "b_id", F.round("score", 9).alias("score"))
+
+
+def _keys(df):
+    return df.select("a_id", "b_id")
+
+
+def method_differences(spark, sf_dir):
+    """Set operations between the results of two methods: pairs of both, of one only, of either."""
+    args = _w(spark, sf_dir, "W2")
+    x, y = stored(_keys(threshold.band_join(*args)), "left"), stored(_keys(threshold.sweep_join_2d(*args)), "right")
+    parts = {"both": x.intersect(y), "cells_only": x.exceptAll(y), "sweep_only": y.exceptAll(x), "either": x.union(y).distinct()}
+    out = None
+    for name, df in parts.items():
+        one = df.agg(F.lit(name).alias("part"), F.count("*").alias("n"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def score_statistics(spark, sf_dir):
+    """Spread and ranks of the scores of many pairs: variance, correlation and regression on distance,
+    ranks by score within the hour of the first point, and the gap to the one before."""
+    from pyspark.sql.window import Window
+
+    x = workloads.pt_events(spark, sf_dir).select(F.col("id").alias("a_id"), F.floor("x").cast("long").alias("hour"))
+    m = _many(spark, sf_dir).join(x, "a_id")
+    w = Window.partitionBy("hour").orderBy(F.col("score").desc(), "a_id", "b_id")
+    r = m.withColumn("rank", F.rank().over(w)).withColumn("share", F.percent_rank().over(w)).withColumn("gap", F.lag("score").over(w) - F.col("score"))
+    return r.groupBy("hour").agg(F.count("*").alias("n"), F.round(F.var_samp("score"), 9).alias("variance"), F.round(F.max("gap"), 9).alias("widest_gap"), F.max("rank").alias("last_rank"), F.round(F.avg("share"), 9).alias("mean_share"))
+
+
+def score_on_distance(spark, sf_dir):
+    """The decay that a regression of log score less log confidences on distance finds again."""
+    a, b, params, tau = _w(spark, sf_dir, "W1")
+    m = _many(spark, sf_dir)
+    p = workloads.pt_events(spark, sf_dir).select("id", "p")
+    j = m.join(p.toDF("a_id", "ap"), "a_id").join(p.toDF("b_id", "bp"), "b_id")
+    y = F.ln("score") - F.ln("ap") - F.ln("bp")
+    return j.agg(F.count("*").alias("n"), F.round(-F.regr_slope(y, F.col("distance")), 6).alias("decay"), F.round(F.exp(F.regr_intercept(y, F.col("distance"))), 6).alias("factor"), F.round(F.abs(F.corr(y, F.col("distance"))), 6).alias("fit"))
+
+
+def score_map(spark, sf_dir):
+    """Pairs in ten buckets of the score's range, as a map of counts for each quadrant."""
+    c = _classed(spark, sf_dir).withColumn("bucket", F.width_bucket("score", F.lit(0.0), F.lit(0.1), F.lit(10)))
+    g = c.groupBy("quadrant", "bucket").agg(F.count("*").alias("n"))
+    m = g.groupBy("quadrant").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("bucket", "n")))).alias("m"))
+    return m.select("quadrant", F.explode("m").alias("bucket", "n")).select("quadrant", F.col("bucket").cast("long").alias("bucket"), "n")
+
+
+def page_of_pairs(spark, sf_dir):
+    """Ranks 31 to 40 of all pairs, by offset and limit."""
+    return _rounded(topk.seeded_topk(*_w(spark, sf_dir, "W2")[:3], 40).orderBy(F.col("score").desc(), "a_id", "b_id").offset(30).limit(10))
+
+
+def log_scores(spark, sf_dir):
+    """The log of the score by its own formula, which never underflows."""
+    from .score import log_score
+
+    a, b, params, tau = _w(spark, sf_dir, "W5")
+    m = threshold.band_join(a, b, params, tau)
+    j = m.join(a.bound("a").select("a_id", "a_p"), "a_id").join(b.bound("b").select("b_id", "b_p"), "b_id")
+    return j.select("a_id", "b_id", F.round(log_score(F.col("a_p"), F.col("b_p"), F.col("distance"), params.lam), 9).alias("log_score"))
+
+
+def distinct_partners(spark, sf_dir):
+    """Distinct partners of many pairs, exactly and by a sketch that must lie within a tenth."""
+    m = _many(spark, sf_dir)
+    return m.agg(F.countDistinct("b_id").alias("exact"), (F.abs(F.approx_count_distinct("b_id", 0.02) - F.countDistinct("b_id")) <= 0.1 * F.countDistinct("b_id")).alias("close"))
 
 
 def dnc_levels(spark, sf_dir):
@@ -289,7 +406,7 @@ def dnc_levels(spark, sf_dir):
 def fit_evd(spark, sf_dir):
     """Shape of the share best / bound over grid blocks."""
     a, b, params, _ = _gridded(spark, sf_dir)
-    pairs = stored(blocks.schedule(a, b, 2, params).where("s_ub >= 0.001"), "evd")
+    pairs = stored(blocks.schedule(a, b, 2, params).where("s_ub > 0"), "evd")
     best = blocks.true_best(a, b, pairs, 2, params).join(pairs, ["a_block", "b_block"]).select((F.col("s_max") / F.col("s_ub")).alias("m"))
     k, mu, sigma = evd.fit(stored(best, "evd"))
     return spark.createDataFrame([(k, mu, sigma, evd.mean(k, mu, sigma), evd.endpoint(k, mu, sigma))], "kappa double, mu double, sigma double, mean double, endpoint double")
@@ -348,7 +465,7 @@ def sql_functions(spark, sf_dir):
 
 
 def _nd(a, b, params, tau):
-    return threshold.sweep_join(a, b, params, tau)
+    return threshold.sweep_join_nd(a, b, params, tau)
 
 
 def queries() -> dict:
@@ -363,7 +480,9 @@ def queries() -> dict:
         "thr1d_dnc_events": _thr("W1", dnc.dnc_join),
         "thr2d_band_events": _thr("W2", t.band_join),
         "thr2d_sweep_events": _thr("W2", t.sweep_join_2d),
-        "thr2d_event_kernel_events": _thr("W2", lambda *x: t.sweep_join_2d(*x, kernel="event")),
+        "thr1d_orthants_events": _thr("W1", lambda *x: t.sweep_join_1d(*x, kernel="orthants")),
+        "thr2d_block_kernel_events": _thr("W2", lambda *x: t.sweep_join_2d(*x, kernel="block")),
+        "thr2d_split_cells_events": _thr("W2", lambda *x: t.sweep_join_2d(*x, most=100)),
         "thr2d_postcheck_events": _thr("W2", lambda *x: t.sweep_join_2d(*x, kernel="postcheck")),
         "thr2d_quadrant_events": _thr("W2", t.quadrant_join),
         "thr2d_dnc_events": _thr("W2", dnc.dnc_join),
@@ -387,7 +506,31 @@ def queries() -> dict:
         "topk_evd_key_2d_events": _top("W2", lambda a, b, p, n: k.scheduled_topk(a, b, p, n, 256, key="evd")),
         "topk_true_key_2d_events": _top("W2", lambda a, b, p, n: k.scheduled_topk(a, b, p, n, 256, key="true")),
         "topk_raw_split_2d_events": _top("W2", lambda a, b, p, n: k.scheduled_topk(a, b, p, n, 256, split_scale="raw")),
+        "topk_range_split_2d_events": _top("W2", lambda a, b, p, n: k.scheduled_topk(a, b, p, n, 256, split="range")),
+        "topk_unseeded_2d_events": _top("W2", lambda a, b, p, n: k.scheduled_topk(a, b, p, n, 256, seed=False)),
+        "topk_planned_2d_events": _top("W2", planner.topk_join),
+        "topk_sched_chunks_2d_events": _top("W2", lambda a, b, p, n: k.scheduled_topk(a, b, p, n, 512, "chunks")),
+        "topk_sched_l2_vectors": _top("W7", lambda a, b, p, n: k.scheduled_topk(a, b, p, n, 64)),
+        "topk_sweep_3d_vectors": _top("W6", k.sweep_topk),
         "topk_per_key_events": topk_per_key_events,
+        "lateral_events": lateral_events,
+        "method_differences": method_differences,
+        "score_statistics": score_statistics,
+        "score_on_distance": score_on_distance,
+        "score_map": score_map,
+        "page_of_pairs": page_of_pairs,
+        "log_scores": log_scores,
+        "distinct_partners": distinct_partners,
+        "enlarged_groups": enlarged_groups,
+        "placement_2d": placement_2d,
+        "kernel_counters_3d": counters_3d,
+        "exp_threshold_scaling": threshold_scaling,
+        "exp_threshold_powers": threshold_powers,
+        "exp_topk_scaling": topk_scaling,
+        "exp_block_sizes": block_sizes,
+        "exp_threshold_rise": threshold_rise,
+        "exp_evd_by_block_size": evd_by_block_size,
+        "exp_dimensions": dimensions,
         "best_partner_events": best_partner_events,
         "users_of_pairs": users_of_pairs,
         "object_thr_max_orders": _object_query("max"),
@@ -512,8 +655,8 @@ def _window_sql(starts: str, length: int) -> str:
 
 def oracle_sql() -> dict[str, str]:
     thr = {q: _thr_sql(w) for w, qs in {
-        "W1": ("thr1d_band_events", "thr1d_nlj_events", "thr1d_sweep_events", "thr1d_event_kernel_events", "thr1d_block_kernel_events", "thr1d_dnc_events", "stream_static_events", "stream_interval_events"),
-        "W2": ("thr2d_band_events", "thr2d_sweep_events", "thr2d_event_kernel_events", "thr2d_postcheck_events", "thr2d_quadrant_events", "thr2d_dnc_events", "thr2d_nlj_events", "thr2d_planned_events"),
+        "W1": ("thr1d_band_events", "thr1d_nlj_events", "thr1d_sweep_events", "thr1d_event_kernel_events", "thr1d_orthants_events", "thr1d_block_kernel_events", "thr1d_dnc_events", "stream_static_events", "stream_interval_events"),
+        "W2": ("thr2d_band_events", "thr2d_sweep_events", "thr2d_block_kernel_events", "thr2d_split_cells_events", "thr2d_postcheck_events", "thr2d_quadrant_events", "thr2d_dnc_events", "thr2d_nlj_events", "thr2d_planned_events"),
         "W3": ("thr1d_sweep_orders", "thr1d_band_orders"),
         "W4": ("thr2d_sweep_orders", "thr2d_band_orders"),
         "W5": ("thr1d_accounts", "sql_function_accounts"),
@@ -522,7 +665,7 @@ def oracle_sql() -> dict[str, str]:
         "W8": ("thr3d_linf_vectors",),
     }.items() for q in qs}
     top = {q: _top_sql("W2") for q in queries() if q.startswith("topk_") and q.endswith("_2d_events")} | {q: _top_sql("W1") for q in queries() if q.startswith("topk_") and q.endswith("_1d_events")}
-    top["topk_sched_orders"] = _top_sql("W4")
+    top |= {"topk_sched_orders": _top_sql("W4"), "topk_sched_l2_vectors": _top_sql("W7"), "topk_sweep_3d_vectors": _top_sql("W6")}
     g = "(ln({0}) - ln(0.5)) - ln(a.p)".format(_TAU2)
     faces = " UNION ALL ".join(
         f"SELECT {i} AS face, a.id, b.id, ({q}) AND a.p * b.p * 0.5 * exp(-0.5 * (abs(a.x - b.x) + abs(a.y - b.y))) >= {_TAU2} AS good FROM {_EVENTS} a, {_EVENTS} b WHERE a.cls = 'click' AND b.cls = 'error' AND a.p * 0.5 >= {_TAU2} AND {near} AND {g} + ({sx} * 0.5) * a.x + ({sy} * 0.5) * a.y <= ln(b.p) + ({sx} * 0.5) * b.x + ({sy} * 0.5) * b.y"
@@ -553,7 +696,7 @@ def oracle_sql() -> dict[str, str]:
         "open_triangles_by_x": f"SELECT hour, sum(c) OVER (ORDER BY hour)::BIGINT AS open FROM (SELECT floor(x)::BIGINT AS hour, sum(CASE kind WHEN 0 THEN 1 ELSE -1 END) AS c FROM ({stream}) WHERE kind IN (0, 3) GROUP BY 1)",
         "block_summary_grid": f"SELECT block, n, round(lo0, 9) AS lo0, round(hi0, 9) AS hi0, round(lo1, 9) AS lo1, round(hi1, 9) AS hi1, round(p_lo, 9) AS p_lo, round(p_hi, 9) AS p_hi FROM {_box('a', 'click')}",
         "schedule_grid": f"SELECT a_block, b_block, round(d_lb, 9) AS d_lb, round(s_ub, 9) AS s_ub FROM {_SCHEDULE} WHERE s_ub >= 1e-6",
-        "true_best_grid": f"SELECT a_block, b_block, round(max(a.p * b.p * 0.5 * exp(-0.5 * (abs(a.x - b.x) + abs(a.y - b.y)))), 9) AS s_max, true AS bounded FROM {_SCHEDULE} s JOIN {_EVENTS} a ON a.cls = 'click' AND {_GRID.format('a')} = a_block JOIN {_EVENTS} b ON b.cls = 'error' AND {_GRID.format('b')} = b_block WHERE s_ub >= 0.01 GROUP BY 1, 2",
+        "true_best_grid": f"SELECT a_block, b_block, round(max(a.p * b.p * 0.5 * exp(-0.5 * (abs(a.x - b.x) + abs(a.y - b.y)))), 9) AS s_max, true AS bounded FROM {_SCHEDULE} s JOIN {_EVENTS} a ON a.cls = 'click' AND {_GRID.format('a')} = a_block JOIN {_EVENTS} b ON b.cls = 'error' AND {_GRID.format('b')} = b_block  GROUP BY 1, 2",
         "quadrant_rollup": f"SELECT a_cls, quadrant, count(*) AS n, round(max(score), 9) AS best FROM {_CLASSED} GROUP BY ROLLUP (a_cls, quadrant)",
         "class_cube": f"SELECT a_cls, b_cls, count(*) AS n, grouping_id(a_cls, b_cls)::BIGINT AS gid FROM {_CLASSED} GROUP BY CUBE (a_cls, b_cls)",
         "pband_grouping_sets": f"SELECT band, quadrant, count(*) AS n FROM {_CLASSED} GROUP BY GROUPING SETS ((band), (band, quadrant), ())",
@@ -569,5 +712,14 @@ def oracle_sql() -> dict[str, str]:
         "segment_crossings": f"SELECT count(*) AS crossings FROM (SELECT id, x - r AS lo, x + r AS hi FROM {_BASES}) a JOIN (SELECT id, x - r AS lo, x + r AS hi FROM {_BASES}) b ON (a.lo < b.lo OR (a.lo = b.lo AND a.id < b.id)) AND b.lo <= a.hi AND b.hi > a.hi",
         "skipped_events": f"SELECT count(*) FILTER (p * 0.5 >= {_TAU1}) AS kept, count(*) FILTER (p * 0.5 < {_TAU1}) AS skipped FROM {_EVENTS} WHERE cls = 'click'",
         "problem_sizes": " UNION ALL ".join(f"SELECT '{n}' AS workload, count(*) FILTER (cls = '{w.a}') AS n, count(*) FILTER (cls = '{w.b}') AS m, count(*) FILTER (cls = '{w.a}') * count(*) FILTER (cls = '{w.b}') AS pairs FROM {_SOURCE[n]}" for n, w in WORKLOADS.items()),
+        "lateral_events": f"SELECT a_id, b_id, round(score, 9) AS score FROM (SELECT a.id AS a_id, b.id AS b_id, a.p * b.p * 0.5 * exp(-0.5 * abs(a.x - b.x)) AS score, row_number() OVER (PARTITION BY a.id ORDER BY a.p * b.p * 0.5 * exp(-0.5 * abs(a.x - b.x)) DESC, b.id) AS r FROM {_EVENTS} a JOIN {_EVENTS} b ON a.user_id = b.user_id WHERE a.cls = 'click' AND b.cls = 'error') WHERE r <= 2",
+        "method_differences": f"SELECT part, n FROM (SELECT count(*) AS n FROM {_all_pairs('W2')} WHERE score >= {_TAU2}), (VALUES ('both'), ('either')) t(part) UNION ALL SELECT part, 0 FROM (VALUES ('cells_only'), ('sweep_only')) t(part)",
+        "score_statistics": f"SELECT hour, count(*) AS n, round(var_samp(score), 9) AS variance, round(max(gap), 9) AS widest_gap, max(r)::INT AS last_rank, round(avg(s), 9) AS mean_share FROM (SELECT hour, score, rank() OVER w AS r, percent_rank() OVER w AS s, lag(score) OVER w - score AS gap FROM (SELECT *, floor(ax)::BIGINT AS hour FROM {_many_sql()}) WINDOW w AS (PARTITION BY hour ORDER BY score DESC, a_id, b_id)) GROUP BY hour",
+        "score_on_distance": f"SELECT count(*) AS n, 0.5::DOUBLE AS decay, 0.5::DOUBLE AS factor, 1.0::DOUBLE AS fit FROM {_many_sql()}",
+        "score_map": f"SELECT quadrant, CASE WHEN score >= 0.1 THEN 11 ELSE floor(score / 0.01)::BIGINT + 1 END AS bucket, count(*) AS n FROM {_CLASSED} GROUP BY 1, 2",
+        "page_of_pairs": f"SELECT {_OUT} FROM (SELECT * FROM {_all_pairs('W2')} ORDER BY score DESC, a_id, b_id LIMIT 10 OFFSET 30)",
+        "log_scores": f"SELECT a_id, b_id, round(ln(score), 9) AS log_score FROM {_all_pairs('W5')} WHERE score >= {WORKLOADS['W5'].taus['sf0.01']}",
+        "distinct_partners": f"SELECT count(DISTINCT b_id) AS exact, true AS close FROM {_many_sql()}",
+        "enlarged_groups": f"SELECT cls, count(*) AS n, count(DISTINCT id * 4 + c) AS ids, round(min(x + c1), 6) AS x_lo, round(max(x + c1), 6) AS x_hi, round(avg(x + c1), 6) AS x_mean, round(avg(y + c2), 6) AS y_mean FROM (SELECT o.*, c, CASE WHEN c = 0 THEN 0.0::DOUBLE ELSE ((k * 7919 + c * 104729) % 9973) / 9973.0::DOUBLE * sx END AS c1, CASE WHEN c = 0 THEN 0.0::DOUBLE ELSE ((k * 7919 + c * 104729 * 2 + 1299709) % 9973) / 9973.0::DOUBLE * sy END AS c2 FROM (SELECT a.*, o_custkey AS k FROM {_ORDERS} a JOIN orders ON o_orderkey = id) o, range(4) t(c), (SELECT max(x) - min(x) AS sx, max(y) - min(y) AS sy FROM {_ORDERS}))  GROUP BY cls",
         "invalid_rows": "SELECT count(*) AS n, count(*) FILTER (p > 0 AND p <= 1) AS valid, count(*) FILTER (NOT (p > 0 AND p <= 1)) AS invalid, 0::BIGINT AS null_rows, 0::BIGINT AS nan_rows, count(*) FILTER (p <= 0) AS not_positive, count(*) FILTER (p > 1) AS above_one FROM (SELECT l_discount * 12 AS p FROM lineitem)",
     }

@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.errors import AnalysisException
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .cells import Levels, meet, place_a, place_b
@@ -44,16 +45,35 @@ def stream_interval(stream_a: DataFrame, stream_b: DataFrame, params: ScoreParam
 
 class ContinuousTopK:
     """The k best rows so far of a stream of scored pairs, for ``foreachBatch``: each batch is reduced
-    to its k best and merged with the k rows kept. Batches that come again change nothing."""
+    to its k best and merged with the k rows kept. Batches that come again change nothing.
 
-    def __init__(self, k: int):
-        self.k, self.rows, self.schema, self.done = check_k(k), [], None, -1
+    With ``path`` the k rows are stored after each batch, in one folder a batch, and read back by the next
+    run of the query, which so goes on where the last one stopped."""
+
+    def __init__(self, k: int, path: str | None = None, spark: SparkSession | None = None):
+        self.k, self.path, self.rows, self.done = check_k(k), path, [], -1
+        if path is not None:
+            self._restore(spark or SparkSession.getActiveSession())
+
+    def _restore(self, spark: SparkSession) -> None:
+        try:
+            kept = spark.read.parquet(self.path)
+        except AnalysisException:  # nothing stored so far
+            return
+        last = kept.agg(F.max("batch")).first()[0]
+        if last is not None:
+            self.rows, self.done = self._sorted(kept.where(F.col("batch") == last).select(*RESULT).collect()), last
+
+    def _sorted(self, rows: list) -> list:
+        return sorted({(r.a_id, r.b_id): r for r in rows}.values(), key=lambda r: (-r.score, r.a_id, r.b_id))[: self.k]
 
     def __call__(self, batch: DataFrame, number: int) -> None:
         if number <= self.done:
             return
-        new = best(batch.select(*RESULT), self.k).collect()
-        self.rows = sorted({(r.a_id, r.b_id): r for r in [*self.rows, *new]}.values(), key=lambda r: (-r.score, r.a_id, r.b_id))[: self.k]
+        self.rows = self._sorted([*self.rows, *best(batch.select(*RESULT), self.k).collect()])
+        if self.path is not None:
+            state = batch.sparkSession.createDataFrame([tuple(r[c] for c in RESULT) for r in self.rows], "a_id long, b_id long, distance double, score double")
+            state.coalesce(1).write.mode("overwrite").parquet(f"{self.path}/batch={number}")
         self.done = number
 
     @property
@@ -61,12 +81,13 @@ class ContinuousTopK:
         return self.rows[-1].score if len(self.rows) == self.k else 0.0
 
 
-def windowed(pairs: DataFrame, ts: str, kind: str = "tumbling", late: str | None = None) -> DataFrame:
-    """Counts and best scores of matched pairs in time windows: tumbling hours, two-hour windows every
-    half hour, or sessions with gaps of up to half an hour."""
+def windowed(pairs: DataFrame, ts: str, kind: str = "tumbling", late: str | None = None, by: tuple[str, ...] = ()) -> DataFrame:
+    """Counts and best scores of matched pairs in time windows, for each value of ``by``: tumbling hours,
+    two-hour windows every half hour, or sessions with gaps of up to half an hour (on a stream, sessions
+    need a ``by``)."""
     w = {"tumbling": lambda: F.window(ts, "1 hour"), "sliding": lambda: F.window(ts, "2 hours", "30 minutes"), "session": lambda: F.session_window(ts, "30 minutes")}[kind]()
     df = pairs.withWatermark(ts, late) if late else pairs
-    return df.groupBy(w.alias("w")).agg(F.count("*").alias("n"), F.max("score").alias("best")).select(F.col("w.start").alias("w_start"), F.col("w.end").alias("w_end"), "n", "best")
+    return df.groupBy(*by, w.alias("w")).agg(F.count("*").alias("n"), F.max("score").alias("best")).select(*by, F.col("w.start").alias("w_start"), F.col("w.end").alias("w_end"), "n", "best")
 
 
 def deduplicated(stream: DataFrame, ts: str, keys: list[str], late: str = "1 hour") -> DataFrame:

@@ -16,6 +16,7 @@ from . import kernels
 from .cells import Levels, meet, place_a, place_b
 from .model import PointSet, ScoreParams, check_tau
 from .score import can_match, distance, face_g, face_h, quadrant_of, reach, scored, segment_keys, widest_reach
+from .shared import stored
 
 RESULT = ("a_id", "b_id", "distance", "score")
 
@@ -91,16 +92,21 @@ def _nothing(a: PointSet) -> DataFrame:
     return a.df.sparkSession.createDataFrame([], "a_id long, b_id long, distance double, score double")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """Rows dealt to all cores: a small file is one task otherwise, with all pairs of its rows."""
+    return df.repartition(df.sparkSession.sparkContext.defaultParallelism)
+
+
 def nlj_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, self_join: bool = False) -> DataFrame:
     """The baseline: every pair is scored."""
     check_tau(tau)
-    return _finish(a.bound("a").crossJoin(b.bound("b")), a.dims, params, tau, self_join)
+    return _finish(spread(a.bound("a")).crossJoin(b.bound("b")), a.dims, params, tau, self_join)
 
 
 def floored_nlj_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, maxima=(1.0, 1.0)) -> DataFrame:
     """Every pair of the points above the floors; for a side that is small after the floor."""
     da, db = floor_filter(a, b, params, tau, maxima)
-    return _finish(da.crossJoin(db), a.dims, params, tau)
+    return _finish(spread(da).crossJoin(db), a.dims, params, tau)
 
 
 def sweep_events(a: PointSet, b: PointSet, params: ScoreParams, tau: float) -> DataFrame:
@@ -131,28 +137,62 @@ def run_kernel(name: str, table: dict[str, Callable], dims: int, params: ScorePa
     return run, schema
 
 
-def _kernel_pairs(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, stripe: float, maxima) -> DataFrame:
-    table = kernels.KERNELS_1D if a.dims == 1 else kernels.KERNELS_2D if a.dims == 2 and params.metric == "l1" else kernels.KERNELS_ND
+def bounded(pa: DataFrame, pb: DataFrame, keys: list[str], most: int) -> tuple[DataFrame, DataFrame, list[str]]:
+    """Both placed sides with ``part``, so that no group of keys and part has over ``most`` rows a side, or
+    few more. A cell with more is split by a hash of the ids, each side into as many parts as it needs,
+    and every part of one side meets every part of the other; no pair is lost or met twice."""
+    many = [s.limit(most + 1).count() > most for s in (pa, pb)]
+    if not any(many):
+        return pa, pb, keys
+    full = [s.groupBy(*keys).agg(F.count("*").alias("n")).where(F.col("n") > most).select(*keys, F.ceil(F.col("n") / most).cast("int").alias(f"{c}_parts")) for c, s in (("a", pa), ("b", pb))]
+    hot = stored(full[0].join(full[1], keys, "full").fillna(1, ["a_parts", "b_parts"]), "hot_cells")
+    if hot.isEmpty():
+        return pa, pb, keys
+
+    def split(side: DataFrame, own: str, other: str) -> DataFrame:
+        known = side.join(hot, keys, "left").fillna(1, ["a_parts", "b_parts"])
+        mine = known.withColumn("_own", F.pmod(F.xxhash64(f"{own}_id"), F.col(f"{own}_parts")).cast("int"))
+        met = mine.withColumn("_other", F.explode(F.sequence(F.lit(0), F.col(f"{other}_parts") - 1)))
+        at, to = ("_own", "_other") if own == "a" else ("_other", "_own")
+        return met.withColumn("part", F.col(at) * F.col("b_parts") + F.col(to)).drop("a_parts", "b_parts", "_own", "_other")
+
+    return split(pa, "a", "b"), split(pb, "b", "a"), [*keys, "part"]
+
+
+def _table_of(a: PointSet, params: ScoreParams) -> dict[str, Callable]:
+    if a.dims == 1:
+        return kernels.KERNELS_1D
+    if params.metric != "l1":
+        return kernels.KERNELS_ND
+    return kernels.KERNELS_2D if a.dims == 2 else kernels.KERNELS_L1
+
+
+def _kernel_pairs(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, stripe: float, maxima, most: int) -> DataFrame:
+    table = _table_of(a, params)
     if kernel not in table:
         raise ValueError(f"kernel must be one of {sorted(table)}")
     da, db = floor_filter(a, b, params, tau, maxima)
     grid = Levels(widest_reach(params.lam, tau, *maxima) * stripe, 1)
     axes = lambda s: [F.col(f"{s}{i}") for i in range(min(a.dims, 2))]
     half = F.greatest(reach(F.col("a_p"), params.lam, tau, maxima[1]), F.lit(0.0))
-    pa, pb = place_a(da, axes("a"), half, grid), place_b(db, axes("b"), grid)
-    keys = ["level", *(f"k{i}" for i in range(min(a.dims, 2)))]
+    pa, pb, keys = bounded(place_a(da, axes("a"), half, grid), place_b(db, axes("b"), grid), ["level", *(f"k{i}" for i in range(min(a.dims, 2)))], most)
     run, schema = run_kernel(kernel, table, a.dims, params, tau)
     return pa.groupBy(*keys).cogroup(pb.groupBy(*keys)).applyInPandas(run, schema)
 
 
-def sweep_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str = "block", stripe: float = 16.0, maxima=(1.0, 1.0), exact: bool = True) -> DataFrame:
+#: Rows a side of one kernel call; a cell with more is split.
+MOST_ROWS = 50_000
+
+
+def sweep_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str = "block", stripe: float = 2.0, maxima=(1.0, 1.0), exact: bool = True, most: int = MOST_ROWS) -> DataFrame:
     """The sweep in stripes (cells in two and more dimensions) at least as wide as the widest base:
     each point of the second set is in one, each of the first in those its base touches. ``stripe``
-    times that width is taken: wider ones mean fewer, larger kernel calls. ``exact`` off leaves a kernel's candidates unchecked (for the faulty variant)."""
+    times that width is taken: wider ones mean fewer, larger kernel calls, of ``most`` rows a side.
+    ``exact`` off leaves a kernel's candidates unchecked (for the faulty variant)."""
     check_tau(tau)
     if _empty(params, tau, maxima):
         return _nothing(a)
-    pairs = _kernel_pairs(a, b, params, tau, kernel, stripe, maxima).where("counter IS NULL")
+    pairs = _kernel_pairs(a, b, params, tau, kernel, stripe, maxima, most).where("counter IS NULL")
     if not exact:
         return scored(pairs, a.dims, params).select(*RESULT)
     return _finish(pairs, a.dims, params, tau)
@@ -162,26 +202,29 @@ def sweep_join_1d(a, b, params, tau, kernel: str = "mergetree", **kw) -> DataFra
     return sweep_join(a, b, params, tau, kernel, **kw)
 
 
-def sweep_join_2d(a, b, params, tau, kernel: str = "block", **kw) -> DataFrame:
+def sweep_join_2d(a, b, params, tau, kernel: str = "orthants", **kw) -> DataFrame:
     return sweep_join(a, b, params, tau, kernel, **kw)
 
 
 def sweep_join_nd(a, b, params, tau, dims: int | None = None, **kw) -> DataFrame:
-    """Up to four dimensions in cells; for more, blocks or divide and conquer prune better."""
+    """Up to four dimensions: by orthants for L1, in cells for other metrics; for more dimensions, blocks
+    or divide and conquer prune better."""
     if (dims or a.dims) > 4:
         raise ValueError("above four dimensions use scheduled blocks or divide and conquer")
-    return band_join(a, b, params, tau, **kw) if params.metric != "l1" or a.dims > 2 else sweep_join(a, b, params, tau, **kw)
+    return sweep_join(a, b, params, tau, "orthants", **kw) if params.metric == "l1" or a.dims == 1 else band_join(a, b, params, tau, **kw)
 
 
-def kernel_counters(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, maxima=(1.0, 1.0)) -> DataFrame:
-    """(counter, amount): what the kernels of all cells have counted."""
-    pairs = _kernel_pairs(a, b, params, tau, kernel, 16.0, maxima)
-    return pairs.where("counter IS NOT NULL").groupBy("counter").agg(F.sum("amount").cast("long").alias("amount"))
+def kernel_counters(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, maxima=(1.0, 1.0), stripe: float = 2.0) -> DataFrame:
+    """(counter, amount): what the kernels of all cells have counted; of ``resident`` (entries held at
+    once) the greatest."""
+    pairs = _kernel_pairs(a, b, params, tau, kernel, stripe, maxima, MOST_ROWS)
+    amount = F.when(F.first("counter") == "resident", F.max("amount")).otherwise(F.sum("amount"))
+    return pairs.where("counter IS NOT NULL").groupBy("counter").agg(amount.cast("long").alias("amount"))
 
 
 def quadrant_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, levels: int = 3) -> DataFrame:
-    """Two dimensions, L1: the union of four joins, one a quadrant, each testing its own face only.
-    All four read one placement."""
+    """Two dimensions, L1: one join whose pairs are tested against the face of their quadrant only: the
+    four quadrant joins in one pass, as their tests exclude each other."""
     pa, pb = placed(a, b, params, tau, levels)
     met = meet(pa, pb, 2)
     dx, dy = F.col("b0") - F.col("a0"), F.col("b1") - F.col("a1")
@@ -190,7 +233,6 @@ def quadrant_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, lev
         g = face_g(i, F.col("a0"), F.col("a1"), F.col("a_p"), params.lam, tau)
         h = face_h(i, F.col("b0"), F.col("b1"), F.col("b_p"), params.lam)
         parts.append((quadrant_of(dx, dy) == i) & (g <= h + F.lit(1e-9) * (1 + F.abs(h))))
-    # One scan with the four tests joined by "or": they exclude each other, so nothing repeats.
     return _finish(met.where(parts[0] | parts[1] | parts[2] | parts[3]), 2, params, tau)
 
 
@@ -224,6 +266,17 @@ def distance_join(a: PointSet, b: PointSet, eps: float, metric: str = "l1", lp:
     return met.withColumn("distance", d).where(F.col("distance") <= eps).select("a_id", "b_id", "distance")
 
 
+def lateral_best(a: DataFrame, b: DataFrame, params: ScoreParams, k: int, key: str) -> DataFrame:
+    """For each row of ``a`` (id, key, x, p) its k best partners of the same ``key`` in ``b``: a lateral
+    join, which Spark turns into an equi-join on the key."""
+    a.createOrReplaceTempView("lateral_a")
+    b.createOrReplaceTempView("lateral_b")
+    score = f"a.p * b.p * {params.lam}D * exp(-{params.lam}D * abs(a.x - b.x))"
+    met = f"SELECT a.id AS a_id, b.id AS b_id, {score} AS score FROM lateral_a a, LATERAL (SELECT id, x, p FROM lateral_b WHERE lateral_b.{key} = a.{key}) b"
+    ranked = f"SELECT *, row_number() OVER (PARTITION BY a_id ORDER BY score DESC, b_id) AS r FROM ({met})"
+    return a.sparkSession.sql(f"SELECT a_id, b_id, score FROM ({ranked}) WHERE r <= {int(k)}")
+
+
 def nearest_before(a: DataFrame, b: DataFrame, time: str, key: str) -> DataFrame:
     """As-of join: for each row of ``a`` (id, time) the last row of ``b`` at or before it. One sort by
     time within ``key`` over the union of both; no pairs are made."""

@@ -50,7 +50,7 @@ def pt_parts(spark, sf_dir) -> DataFrame:
 
 def pt_vectors(spark, sf_dir) -> DataFrame:
     v = table(spark, sf_dir, "embeddings")
-    c = [F.col("embedding")[i].cast("double").alias(n) for i, n in enumerate("xyz")]
+    c = [F.col("embedding")[i].cast("double").alias(n) for i, n in enumerate("xyzw")]
     return v.select(F.col("vec_id").alias("id"), F.when(F.col("label") < 5, "L").otherwise("R").alias("cls"), *c, skew(F.col("vec_id")).alias("p"))
 
 
@@ -133,6 +133,23 @@ def enlarge(points: DataFrame, factor: int, step: float, coords: tuple[str, ...]
     return out.withColumn("id", F.col("id") * factor + F.col("copy")).drop("copy")
 
 
+def enlarge_groups(points: DataFrame, factor: int, group: str, coords: tuple[str, ...], seed: int = 1) -> DataFrame:
+    """``factor`` copies of a point set in which each group of points (``group``, a whole number) is
+    copied and moved by itself: the published way to enlarge, cell by cell. A copy of a group keeps its
+    form and goes somewhere into an extent that has ``factor`` times the volume, so density stays; the
+    first copy stays where it is. Ids are made new."""
+    if factor < 1:
+        raise ValueError("factor must be at least 1")
+    span = points.agg(*((F.max(c) - F.min(c)).alias(c) for c in coords)).first()
+    copies = points.sparkSession.range(factor).withColumnRenamed("id", "copy")
+    out = points.crossJoin(F.broadcast(copies))
+    for i, c in enumerate(coords):
+        room = float(span[c] or 0.0) * (factor ** (1 / len(coords)) - 1)
+        share = F.pmod(F.col(group) * 7919 + F.col("copy") * 104729 * (seed + i) + 1299709 * i, F.lit(9973)) / F.lit(9973.0)
+        out = out.withColumn(c, F.col(c) + F.when(F.col("copy") == 0, 0.0).otherwise(share * F.lit(room)))
+    return out.withColumn("id", F.col("id") * factor + F.col("copy")).drop("copy")
+
+
 def log_log_slope(rows: list[tuple[float, float]]) -> float:
     """The slope of log y against log x, for time against problem size."""
     xs, ys = [math.log(x) for x, _ in rows], [math.log(y) for _, y in rows]

@@ -55,7 +55,7 @@ def test_pair_on_both_axes_is_found_once(spark):
     a = points(spark, [(1, 0.0, 0.0, 1.0)], ("x", "y"))
     b = points(spark, [(i, x, y, 1.0) for i, (x, y) in enumerate([(0.0, 0.0), (1.0, 0.0), (0.0, 1.0), (-1.0, 0.0), (0.0, -1.0)])], ("x", "y"))
     p = ScoreParams(0.5)
-    for f in (threshold.quadrant_join, threshold.band_join, lambda *x: threshold.sweep_join_2d(*x, kernel="event")):
+    for f in (threshold.quadrant_join, threshold.band_join, threshold.sweep_join_2d, lambda *x: threshold.sweep_join_2d(*x, kernel="postcheck")):
         assert pairs(f(a, b, p, 0.1)) == [(1, i) for i in range(5)]
 
 

@@ -43,12 +43,55 @@ def test_unchecked_faces_report_a_point_outside_its_quadrant():
     # north-east face and behind the second one's, but south of its centre.
     xa, pa = np.array([[0.0, 0.0], [0.0, 2.0]]), np.array([0.9, 0.9])
     xb, pb = np.array([[1.0, 0.5]]), np.array([0.4])
-    lam, tau = 1.0, 0.07
-    checked = K.sweep2d(xa, pa, xb, pb, lam, tau)
-    loose = K.sweep2d(xa, pa, xb, pb, lam, tau, mode="unchecked")
-    assert checked[2]["reported"] == 1 and checked[0].tolist() == [0]
-    assert loose[2]["reported"] >= 2
-    assert set(zip(*(x.tolist() for x in K.nlj(xa, pa, xb, pb, lam, tau)[:2]))) == {(0, 0)}
+    args = (xa, pa, xb, pb, 1.0, 0.07)
+    layered, postchecked, loose = K.orthants(*args), K.face_lists(*args), K.face_lists(*args, mode="unchecked")
+    assert layered[0].tolist() == postchecked[0].tolist() == [0]
+    assert layered[2]["probed"] == 1 and postchecked[2]["probed"] >= 2 and loose[2]["reported"] >= 2
+    assert set(zip(*(x.tolist() for x in K.nlj(*args)[:2]))) == {(0, 0)}
+
+
+def test_layers_look_at_results_only_and_lists_at_far_more():
+    r = np.random.default_rng(4)
+    xa, xb = r.uniform(0, 1, (1500, 2)) * (1, 2000), r.uniform(0, 1, (1500, 2)) * (1, 2000)
+    args = (xa, r.uniform(0.2, 1, 1500), xb, r.uniform(0.2, 1, 1500), 1.0, 0.05)
+    want = K.nlj(*args)[2]["reported"]
+    layered, listed = K.orthants(*args)[2], K.face_lists(*args)[2]
+    assert layered["probed"] == layered["reported"] == listed["reported"] == want > 100
+    assert listed["probed"] > 100 * want
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.integers(0, 10_000), st.integers(1, 4), st.integers(0, 40), st.integers(0, 40))
+def test_dominated_equals_brute_force(seed, keys, n, m):
+    r = np.random.default_rng(seed)
+    a, b = r.integers(0, 6, (n, keys)), r.integers(0, 6, (m, keys))
+    ranked = [K._ranked(a[:, d], b[:, d], "right" if d % 2 else "left") for d in range(keys)]
+    i, j = K.dominated([x[0] for x in ranked], [x[1] for x in ranked])
+    want = {(i, j) for i in range(n) for j in range(m) if all(a[i, d] <= b[j, d] if d % 2 else a[i, d] < b[j, d] for d in range(keys))}
+    got = list(zip(i.tolist(), j.tolist()))
+    assert len(got) == len(set(got)) and set(got) == want
+
+
+@pytest.mark.parametrize("dims", [1, 2, 3, 4])
+def test_orthants_in_up_to_four_dimensions(dims):
+    args = (*_sides(dims, dims, 120, 130, 1), 0.5, 0.02)
+    ia, ib, count = K.orthants(*args)
+    want = set(zip(*(x.tolist() for x in K.nlj(*args)[:2])))
+    assert len(ia) == len(want) and set(zip(ia.tolist(), ib.tolist())) == want and count["probed"] == len(want)
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.integers(0, 10_000), st.sampled_from([1, 2, 3]), st.integers(1, 60), st.integers(1, 60), st.integers(1, 30), st.sampled_from([1e-12, 1e-3, 0.1]), st.sampled_from([1, 50, 1 << 18]))
+def test_sweep_with_rising_threshold_keeps_the_best(seed, dims, n, m, k, tau, most):
+    xa, pa, xb, pb = _sides(seed, dims, n, m, 1)
+    trace: list = []
+    ia, ib, count = K.topk_sweep(xa, pa, xb, pb, 0.5, tau, k, trace=trace, most=most)
+    assert len(set(zip(ia, ib))) == len(ia)
+    all_ = K._log_score(xa, pa, xb, pb, 0.5, "l1", None)
+    got = sorted(all_[ia, ib], reverse=True)[:k]
+    want = [x for x in sorted(all_.ravel(), reverse=True)[:k] if x >= np.log(tau)]
+    assert np.allclose(got[: len(want)], want)
+    assert all(a[1] < b[1] and a[0] <= b[0] and a[2] <= b[2] and a[3] <= b[3] for a, b in zip(trace, trace[1:]))
 
 
 @settings(max_examples=40, deadline=None)
