@@ -9,7 +9,8 @@ Sizes: level 1 is built with a false-positive rate of listed / (sqrt(2) * univer
 keys that reach the driver are about as many as the listed ones, whatever the corpus is.
 
 Edge cases: a null url or one without ``://`` has empty host and path and gets the default verdict;
-an empty list gives a cascade without levels that admits nothing; repeated rows and keys are harmless.
+an empty list gives a cascade without levels that admits nothing; repeated rows and keys are harmless;
+a null page_id is judged like any other; other columns are not read.
 """
 
 from __future__ import annotations
@@ -18,7 +19,9 @@ import math
 from dataclasses import dataclass
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 # Rules in force and hosts blocked where no rule fits.
@@ -95,35 +98,62 @@ class Cascade:
         return answer
 
 
-def build_cascade(listed: list[str], universe: DataFrame, max_levels: int = 64) -> Cascade:
-    """The cascade that is exact over ``universe`` (one column ``key_hash``, any repeats).
+def _hashes(spark: SparkSession, listed: list[str]) -> np.ndarray:
+    """The key hashes of ``listed``, in its order."""
+    rows = spark.createDataFrame(list(enumerate(listed)), "i int, k string").select("i", key_hash(F.col("k")).alias("h")).collect()
+    return np.array([r.h for r in sorted(rows)], dtype=np.int64)
+
+
+def build_cascades(lists: dict[str, list[str]], universe: DataFrame, max_levels: int = 64) -> dict[str, Cascade]:
+    """For each list the cascade that is exact over ``universe`` (columns key, key_hash; any repeats).
 
-    The corpus is read once: it is filtered by level 1 on the executors, and only the distinct
-    wrong keys come to the driver, about as many as are listed (see the module's notes)."""
+    The corpus is read twice, whatever the number of lists: once for the size of the universe, once to
+    find the keys that the first levels admit wrongly. Only the distinct wrong keys come to the driver,
+    about as many as are listed (see the module's notes). A key that has the hash of a listed one but is
+    another is an error, as no filter of hashes could tell them apart."""
     spark = universe.sparkSession
-    if not listed:
-        return Cascade([])
-    rows = spark.createDataFrame([(k,) for k in listed], "k string").select(key_hash(F.col("k")).alias("h")).collect()
-    inside = np.unique(np.array([r.h for r in rows], dtype=np.int64))
-    total = max(len(inside), universe.agg(F.approx_count_distinct("key_hash")).first()[0])
-    first = build_level(inside, len(inside) / (math.sqrt(2) * total), 1)
-    sent = spark.sparkContext.broadcast(first)
+    filled = {n: sorted(set(keys)) for n, keys in lists.items() if keys}
+    if not filled:
+        return {n: Cascade([]) for n in lists}
+    hashes = {n: _hashes(spark, keys) for n, keys in filled.items()}
+    size = universe.agg(F.approx_count_distinct("key_hash")).first()[0]
+    firsts = {n: build_level(h, len(h) / (math.sqrt(2) * max(len(h), size)), 1) for n, h in hashes.items()}
+    known = {n: dict(zip(h.tolist(), filled[n])) for n, h in hashes.items()}
+    sent = spark.sparkContext.broadcast((firsts, known))
 
     def admitted(batches):
-        level = sent.value
-        for pdf in batches:
-            h = pdf["key_hash"].to_numpy(np.int64)
-            yield pdf[level.admits(h) & ~np.isin(h, inside)]
-
-    wrong = universe.mapInPandas(admitted, "key_hash long").distinct()
-    outside = np.array(sorted(r.key_hash for r in wrong.toLocalIterator()), dtype=np.int64)
-    levels, encode, refuse = [first], outside, inside
-    while len(encode):
-        if len(levels) >= max_levels:
-            raise RuntimeError("the cascade does not end; two keys have the same hash")
-        levels.append(build_level(encode, 0.5, len(levels) + 1))
-        encode, refuse = refuse[levels[-1].admits(refuse)], encode
-    return Cascade(levels)
+        levels, of_hash = sent.value
+        for batch in batches:
+            h = batch.column(1).to_numpy()
+            for n, level in levels.items():
+                at = np.flatnonzero(level.admits(h))
+                if not len(at):
+                    continue
+                met = set(zip(h[at].tolist(), batch.column(0).take(pa.array(at)).to_pylist()))
+                wrong = sorted((x, k if x in of_hash[n] else None) for x, k in met if of_hash[n].get(x) != k)
+                yield pa.RecordBatch.from_arrays([pa.array([n] * len(wrong), pa.string()), pa.array([x for x, _ in wrong], pa.int64()), pa.array([k for _, k in wrong], pa.string())], ["list", "key_hash", "collides"])
+
+    found = universe.select("key", "key_hash").mapInArrow(admitted, "list string, key_hash long, collides string").distinct()
+    outside: dict[str, list[int]] = {n: [] for n in filled}
+    for r in found.toLocalIterator():
+        if r.collides is not None:
+            raise RuntimeError(f"{r.collides!r} has the hash of another key that is listed")
+        outside[r.list].append(r.key_hash)
+    out = {n: Cascade([]) for n in lists}
+    for n, first in firsts.items():
+        levels, encode, refuse = [first], np.array(sorted(outside[n]), dtype=np.int64), hashes[n]
+        while len(encode):
+            if len(levels) >= max_levels:
+                raise RuntimeError("the cascade does not end")
+            levels.append(build_level(encode, 0.5, len(levels) + 1))
+            encode, refuse = refuse[levels[-1].admits(refuse)], encode
+        out[n] = Cascade(levels)
+    return out
+
+
+def build_cascade(listed: list[str], universe: DataFrame, max_levels: int = 64) -> Cascade:
+    """The cascade of one list."""
+    return build_cascades({"": listed}, universe, max_levels)[""]
 
 
 def candidate_keys(host: Column, path: Column, lengths: list[int]) -> Column:
@@ -150,26 +180,33 @@ def judge(pages: DataFrame, rules: dict[str, str] | None = None, blocked: tuple[
     page = pages.select("page_id", host_of().alias("host"), path_of().alias("path"))
     page = page.withColumn("keys", candidate_keys(F.col("host"), F.col("path"), lengths))
     page = page.withColumn("hashes", F.concat(F.transform("keys", key_hash), F.array(key_hash(F.concat(F.lit("host:"), "host")))))
-    universe = page.select(F.explode("hashes").alias("key_hash"))
-    kinds = {v: build_cascade([r for r, x in rules.items() if x == v], universe) for v in ("allow", "block")}
-    hosts = build_cascade([f"host:{x}" for x in blocked], universe)
-    sent = pages.sparkSession.sparkContext.broadcast((kinds["allow"], kinds["block"], hosts))
+    each = F.explode(F.arrays_zip(F.concat("keys", F.array(F.concat(F.lit("host:"), "host"))).alias("key"), F.col("hashes").alias("key_hash"))).alias("e")
+    universe = page.select(each).select("e.key", "e.key_hash")
+    lists = {v: [r for r, x in rules.items() if x == v] for v in ("allow", "block")} | {"hosts": [f"host:{x}" for x in blocked]}
+    sent = pages.sparkSession.sparkContext.broadcast(build_cascades(lists, universe))
 
     def run(batches):
-        allow, block, host_list = sent.value
-        for pdf in batches:
-            sizes = pdf["hashes"].map(len).to_numpy(np.int64)
-            flat = np.concatenate([np.asarray(x, np.int64) for x in pdf["hashes"]]) if len(pdf) else np.zeros(0, np.int64)
-            ok, no, bad = allow.contains(flat), block.contains(flat), host_list.contains(flat)
-            rule, verdict, at = [], [], 0
-            for n, keys in zip(sizes, pdf["keys"]):
-                hit = next((i for i in range(n - 1) if ok[at + i] or no[at + i]), None)
-                rule.append(None if hit is None else keys[hit])
-                verdict.append(("block" if bad[at + n - 1] else "allow") if hit is None else "allow" if ok[at + hit] else "block")
-                at += n
-            yield pdf[["page_id", "host", "path"]].assign(rule=rule, verdict=verdict)
-
-    return page.mapInPandas(run, "page_id long, host string, path string, rule string, verdict string")
+        lists = sent.value
+        for batch in batches:
+            n = batch.num_rows
+            if not n:
+                continue
+            ends = np.cumsum(pc.list_value_length(batch.column(4)).to_numpy(zero_copy_only=False))
+            starts = np.concatenate(([0], ends[:-1]))
+            flat = batch.column(4).flatten().to_numpy()
+            # The last key of a row is its whole host, the others are those a rule may have, longest first.
+            ok, no = lists["allow"].contains(flat), lists["block"].contains(flat)
+            fits = ok | no
+            fits[ends - 1] = False
+            first = np.minimum.reduceat(np.where(fits, np.arange(len(flat)), len(flat)), starts)
+            ruled = first < ends
+            at = np.where(ruled, first, ends - 1)
+            blocks = np.where(ruled, ~ok[at], lists["hosts"].contains(flat[ends - 1]))
+            rule = batch.column(3).flatten().take(pa.array(np.where(ruled, at - np.arange(n), 0), mask=~ruled))
+            verdict = pa.array(np.where(blocks, "block", "allow"), pa.string())
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), batch.column(2), rule, verdict], ["page_id", "host", "path", "rule", "verdict"])
+
+    return page.select("page_id", "host", "path", "keys", "hashes").mapInArrow(run, "page_id long, host string, path string, rule string, verdict string")
 
 
 _CASES = " UNION ALL ".join(f"SELECT '{r}' AS rule, '{r.split('/', 1)[0]}' AS rh, '/{r.split('/', 1)[1]}' AS rp, '{v}' AS v" for r, v in RULES.items())

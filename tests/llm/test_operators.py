@@ -111,12 +111,19 @@ def test_components(spark):
 
 def test_cascade_is_exact(spark):
     keys = [f"k{i}" for i in range(3000)]
-    universe = spark.createDataFrame([(k,) for k in keys], "k string").select(url_filter.key_hash(F.col("k")).alias("key_hash"))
-    listed = keys[:200:2]
-    c = url_filter.build_cascade(listed, universe)
+    universe = spark.createDataFrame([(k,) for k in keys], "key string").withColumn("key_hash", url_filter.key_hash(F.col("key")))
+    lists = {"even": keys[:200:2], "none": [], "absent": ["zz"], "many": keys[100:2500]}
+    made = url_filter.build_cascades(lists, universe)
     h = np.array([r.key_hash for r in universe.collect()], dtype=np.int64)
-    assert c.contains(h).tolist() == [k in set(listed) for k in keys]
-    assert not url_filter.build_cascade([], universe).contains(h).any()
+    for name, listed in lists.items():
+        assert made[name].contains(h).tolist() == [k in set(listed) for k in keys], name
+    assert len(made["many"].levels) > 1 and not url_filter.build_cascade([], universe).contains(h).any()
+
+
+def test_two_keys_of_one_hash_are_an_error(spark):
+    universe = spark.createDataFrame([("a",), ("b",)], "key string").withColumn("key_hash", url_filter.key_hash(F.lit("a")))
+    with pytest.raises(Exception, match="hash of another key"):
+        url_filter.build_cascade(["a"], universe)
 
 
 def test_url_rules(spark):
