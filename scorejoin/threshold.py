@@ -5,6 +5,7 @@ All methods return a_id, b_id, distance, score; the last step of each is the sam
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 import numpy as np
@@ -167,12 +168,30 @@ def _table_of(a: PointSet, params: ScoreParams) -> dict[str, Callable]:
     return kernels.KERNELS_2D if a.dims == 2 else kernels.KERNELS_L1
 
 
-def _kernel_pairs(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, stripe: float, maxima, most: int) -> DataFrame:
+#: Rows of an average cell: at most these, and fewer where that makes too few cells for all cores.
+CELL_ROWS, FEWEST_ROWS = 20_000, 500
+
+
+def fitting_stripe(da: DataFrame, db: DataFrame, axes: int, widest: float) -> float:
+    """How many times as wide as the widest base stripes must be for cells of about ``CELL_ROWS`` rows; from
+    counts and extents, one pass over both sides."""
+    both = da.select(*(F.col(f"a{i}").alias(f"c{i}") for i in range(axes))).unionAll(db.select(*(F.col(f"b{i}").alias(f"c{i}") for i in range(axes))))
+    got = both.agg(F.count("*").alias("n"), *((F.max(f"c{i}") - F.min(f"c{i}")).alias(f"c{i}") for i in range(axes))).first()
+    rows = max(FEWEST_ROWS, min(CELL_ROWS, got.n // (4 * da.sparkSession.sparkContext.defaultParallelism)))
+    unit = 2 * max(widest, 1e-9)
+    volume = math.prod(max(got[f"c{i}"] or 0.0, unit) for i in range(axes))
+    if not math.isfinite(volume):
+        return 1.0
+    return max(1.0, (volume * rows / max(got.n, rows)) ** (1 / axes) / unit)
+
+
+def _kernel_pairs(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, stripe: float | None, maxima, most: int) -> DataFrame:
     table = _table_of(a, params)
     if kernel not in table:
         raise ValueError(f"kernel must be one of {sorted(table)}")
     da, db = floor_filter(a, b, params, tau, maxima)
-    grid = Levels(widest_reach(params.lam, tau, *maxima) * stripe, 1)
+    widest = max(widest_reach(params.lam, tau, *maxima), 1e-9)
+    grid = Levels(widest * (stripe or fitting_stripe(da, db, min(a.dims, 2), widest)), 1)
     axes = lambda s: [F.col(f"{s}{i}") for i in range(min(a.dims, 2))]
     half = F.greatest(reach(F.col("a_p"), params.lam, tau, maxima[1]), F.lit(0.0))
     pa, pb, keys = bounded(place_a(da, axes("a"), half, grid), place_b(db, axes("b"), grid), ["level", *(f"k{i}" for i in range(min(a.dims, 2)))], most)
@@ -184,11 +203,11 @@ def _kernel_pairs(a: PointSet, b: PointSet, params: ScoreParams, tau: float, ker
 MOST_ROWS = 50_000
 
 
-def sweep_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str = "block", stripe: float = 2.0, maxima=(1.0, 1.0), exact: bool = True, most: int = MOST_ROWS) -> DataFrame:
+def sweep_join(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str = "block", stripe: float | None = None, maxima=(1.0, 1.0), exact: bool = True, most: int = MOST_ROWS) -> DataFrame:
     """The sweep in stripes (cells in two and more dimensions) at least as wide as the widest base:
     each point of the second set is in one, each of the first in those its base touches. ``stripe``
-    times that width is taken: wider ones mean fewer, larger kernel calls, of ``most`` rows a side.
-    ``exact`` off leaves a kernel's candidates unchecked (for the faulty variant)."""
+    times that width is taken, by default as much as makes cells of some thousand rows; a cell that
+    still has more than ``most`` rows a side is split. ``exact`` off leaves a kernel's candidates unchecked (for the faulty variant)."""
     check_tau(tau)
     if _empty(params, tau, maxima):
         return _nothing(a)
@@ -214,7 +233,7 @@ def sweep_join_nd(a, b, params, tau, dims: int | None = None, **kw) -> DataFrame
     return sweep_join(a, b, params, tau, "orthants", **kw) if params.metric == "l1" or a.dims == 1 else band_join(a, b, params, tau, **kw)
 
 
-def kernel_counters(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, maxima=(1.0, 1.0), stripe: float = 2.0) -> DataFrame:
+def kernel_counters(a: PointSet, b: PointSet, params: ScoreParams, tau: float, kernel: str, maxima=(1.0, 1.0), stripe: float | None = None) -> DataFrame:
     """(counter, amount): what the kernels of all cells have counted; of ``resident`` (entries held at
     once) the greatest."""
     pairs = _kernel_pairs(a, b, params, tau, kernel, stripe, maxima, MOST_ROWS)
