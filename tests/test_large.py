@@ -6,8 +6,8 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from scorejoin import threshold
-from scorejoin.model import PointSet, ScoreParams
+from scorejoin import objects, threshold
+from scorejoin.model import ObjectSet, PointSet, ScoreParams
 from scorejoin.workloads import table
 
 SF = "/root/testdata/sf0.001"
@@ -43,3 +43,16 @@ def test_score_map_shuffles_no_pairs_and_counts_copies(spark, copied):
     assert joins(QUERIES["score_map"](spark, SF)) == 1
     once, thrice = ({(r.quadrant, r.bucket): r.n for r in QUERIES["score_map"](spark, d).collect()} for d in (SF, copied))
     assert once and thrice == {k: 9 * n for k, n in once.items()}
+
+
+def test_equal_objects_are_scored_once_and_all_their_pairs_are_given(spark):
+    schema = "id long, p double, mask array<struct<x:double,y:double,q:double>>"
+    masks = [[(0.0, 0.0, 1.0), (1.0, 0.0, 0.5)], [(1.0, 0.0, 0.5), (0.0, 0.0, 1.0)], [(0.0, 0.0, 0.9)]]
+    a = ObjectSet(spark.createDataFrame([(i, 0.9, masks[i % 3]) for i in range(6)] + [(9, None, masks[0]), (None, 0.9, masks[0])], schema))
+    classes, members = objects.merged(a)
+    assert sorted(r.id for r in classes.df.where("p IS NOT NULL").collect()) == [0, 2] and sorted(tuple(r) for r in members.where("id < 9").collect()) == [(0, 0), (0, 1), (0, 3), (0, 4), (2, 2), (2, 5)]
+    params = ScoreParams(0.5)
+    found = objects.object_threshold_join(a, a, params, 0.1, "percentile")
+    every = spark.createDataFrame([(i, j) for i in range(6) for j in range(6)], "a_id long, b_id long")
+    want = objects.object_score(a, a, params, every, "percentile").where("score >= 0.1")
+    assert sorted(tuple(r) for r in found.collect()) == sorted(tuple(r) for r in want.select("a_id", "b_id", "score").collect()) != []
