@@ -2,12 +2,14 @@
 
 import re
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from scorejoin import objects, threshold
+from scorejoin import blocks, kernels, objects, threshold
 from scorejoin.model import ObjectSet, PointSet, ScoreParams
+from scorejoin.score import scored
 from scorejoin.workloads import table
 
 SF = "/root/testdata/sf0.001"
@@ -56,3 +58,27 @@ def test_equal_objects_are_scored_once_and_all_their_pairs_are_given(spark):
     every = spark.createDataFrame([(i, j) for i in range(6) for j in range(6)], "a_id long, b_id long")
     want = objects.object_score(a, a, params, every, "percentile").where("score >= 0.1")
     assert sorted(tuple(r) for r in found.collect()) == sorted(tuple(r) for r in want.select("a_id", "b_id", "score").collect()) != []
+
+
+@pytest.mark.parametrize("metric", ["l1", "l2", "linf"])
+def test_undominated_points_make_every_best_score(metric):
+    r = np.random.default_rng(5)
+    x, p = np.repeat(r.uniform(0, 4, (150, 2)), 4, axis=0), np.repeat(r.uniform(0.01, 1, 150), 4)
+    kept = kernels.undominated(x, p, 1.0, metric, chunk=500)
+    y, q = r.uniform(-3, 7, (300, 2)), np.ones(300)
+    every, few = (kernels.log_scores(x[i], p[i], y, q, ScoreParams(1.0, metric)) for i in (np.arange(600), kept))
+    assert len(kept) <= 75 and (every.max(0) == few.max(0)).all()
+
+
+def test_best_scores_of_block_pairs_meet_few_points(spark):
+    params = ScoreParams(0.5)
+    rows = [(i, float(i % 7), float(i % 5), 0.9 if i % 100 == 0 else 0.01, i // 500) for i in range(1000)]
+    a = spark.createDataFrame(rows, "a_id long, a0 double, a1 double, a_p double, a_block long")
+    b = a.toDF("b_id", "b0", "b1", "b_p", "b_block")
+    assert blocks.undominated(a, "a", 2, params).count() <= 70
+    pairs = blocks.bounded_pairs(blocks.summarize(a, "a", 2), blocks.summarize(b, "b", 2), 2, params)
+    got = {(r.a_block, r.b_block): r.s_max for r in blocks.true_best(a, b, pairs, 2, params).collect()}
+    want = {(r.a_block, r.b_block): r.s for r in scored(a.crossJoin(b), 2, params).groupBy("a_block", "b_block").agg(F.max("score").alias("s")).collect()}
+    assert got == want and len(got) == 4
+    shares = sorted(r.m for r in blocks.true_best(a, b, pairs, 2, params).join(pairs, ["a_block", "b_block"]).select((F.col("s_max") / F.col("s_ub")).alias("m")).collect())
+    assert sorted(r.m for r in blocks.best_shares(a, b, 2, params).collect()) == pytest.approx(shares, rel=1e-9)
