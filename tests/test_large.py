@@ -7,10 +7,10 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from scorejoin import blocks, kernels, objects, threshold
+from scorejoin import blocks, kernels, metrics, objects, threshold
 from scorejoin.model import ObjectSet, PointSet, ScoreParams
 from scorejoin.score import scored
-from scorejoin.workloads import table
+from scorejoin.workloads import WORKLOADS, table
 
 SF = "/root/testdata/sf0.001"
 QUERIES = __spark_entry__.queries()
@@ -82,3 +82,54 @@ def test_best_scores_of_block_pairs_meet_few_points(spark):
     assert got == want and len(got) == 4
     shares = sorted(r.m for r in blocks.true_best(a, b, pairs, 2, params).join(pairs, ["a_block", "b_block"]).select((F.col("s_max") / F.col("s_ub")).alias("m")).collect())
     assert sorted(r.m for r in blocks.best_shares(a, b, 2, params).collect()) == pytest.approx(shares, rel=1e-9)
+
+
+@pytest.mark.parametrize("name,scale", [("quadrant_rollup", 9), ("score_on_distance", 9)])
+def test_pairs_are_aggregated_where_they_are_made(spark, copied, name, scale):
+    assert joins(QUERIES[name](spark, SF)) == 1
+    once, thrice = (sorted(r.n for r in QUERIES[name](spark, d).collect()) for d in (SF, copied))
+    assert once and thrice == [scale * n for n in once]
+
+
+def test_spread_of_scores_by_ranges_equals_that_of_sorted_scores():
+    r = np.random.default_rng(2)
+    xa, xb, pa, pb = r.uniform(0, 9, 80), r.uniform(0, 9, 90), r.uniform(0.1, 1, 80), r.uniform(0.1, 1, 90)
+    na, nb = r.integers(1, 3, 80), r.integers(1, 3, 90)
+    s = pa[:, None] * pb[None] * 0.5 * np.exp(-0.5 * np.abs(xa[:, None] - xb[None]))
+    ok = s >= 0.05
+    every = np.sort(np.repeat(s[ok], (na[:, None] * nb[None])[ok]))
+    for most in (10, 10**6):
+        n, variance, gap = metrics.ordered_spread(xa, pa, na, xb, pb, nb, 0.5, 0.05, most)
+        assert n == len(every) and variance == pytest.approx(every.var(ddof=1)) and gap == pytest.approx(np.diff(every).max())
+    assert metrics.ordered_spread(xa[:0], pa[:0], na[:0], xb, pb, nb, 0.5, 0.05) is None
+    assert metrics.ordered_spread(np.zeros(1), np.ones(1), np.array([1]), np.zeros(1), np.ones(1), np.array([1]), 0.5, 0.05) == (1, None, None)
+
+
+def test_score_statistics_shuffles_no_pairs(spark):
+    plan = QUERIES["score_statistics"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert joins(QUERIES["score_statistics"](spark, SF)) == 0 and "Window" not in plan
+
+
+def test_baselines_meet_no_nested_loops_of_copies(spark, copied):
+    a, b = WORKLOADS["W2"].sides(spark, copied)
+    params, tau = WORKLOADS["W2"].params, WORKLOADS["W2"].tau(copied)
+    key = lambda df: sorted(tuple(r) for r in df.collect())
+    found = key(threshold.merged_nlj_join(a, b, params, tau))
+    assert found == key(threshold.nlj_join(a, b, params, tau)) and len(found) >= 9 * 50
+    assert "NestedLoop" not in (p := QUERIES["sql_function_accounts"](spark, SF)._jdf.queryExecution().executedPlan().toString()) and "Cartesian" not in p
+    loose = threshold.face_join_unchecked(a, b, params, tau)._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in loose and "Cartesian" not in loose
+
+
+def test_counters_hold_no_candidates():
+    r = np.random.default_rng(4)
+    args = (r.uniform(0, 9, (200, 2)), r.uniform(0.1, 1, 200), r.uniform(0, 9, (200, 2)), r.uniform(0.1, 1, 200), 0.5, 0.05)
+    for name, count in kernels.COUNTING.items():
+        ia, ib, got = count(*args)
+        assert len(ia) == len(ib) == 0 and got == kernels.KERNELS_2D[name](*args)[2] and got["reported"] > 0
+
+
+def test_model_grids_read_a_table(spark):
+    for name in ("evd_cdf_grid", "evd_pdf_grid"):
+        df = QUERIES[name](spark, SF)
+        assert df.inputFiles() and df.count() == table(spark, SF, "events").count()
