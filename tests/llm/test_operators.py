@@ -250,6 +250,19 @@ def test_repeated_contexts_are_cheap():
     assert len(token_store.encode_segment([1], ids)) < 1200
 
 
+def test_lanes_are_coded_one_after_the_other_in_the_same_words_as_ever():
+    symbols = (np.arange(6 * 500).reshape(6, 500) ** 2 % 97 % np.arange(3, 40)[np.arange(500) % 37]).astype(np.uint16)
+    lengths, sizes, coding = np.array([500] * 5 + [200]), np.full(6, 40), token_store.Coding(refresh=100, slots=64, window=30)
+    words, used = token_store.encode_lanes(symbols, lengths, sizes, coding)
+    # Counts and checksum of the first form of the coder, which kept one padded row of words a lane.
+    assert used.tolist() == [99, 99, 101, 99, 100, 50] and words.shape == (548,) and zlib.crc32(words.astype("<u4").tobytes()) == 0x931CEF1
+    rows, ends = np.zeros((6, 103), np.uint32), np.cumsum(used)
+    for row, end, n in zip(rows, ends, used):
+        row[:n] = words[end - n : end]
+    back = token_store.decode_lanes(rows, lengths, sizes, coding)
+    assert all((x[:n] == y[:n]).all() for x, y, n in zip(back, symbols, lengths))
+
+
 def test_token_store_reads_back_what_it_wrote(spark, docs, odd, empty):
     both = docs.select("doc_id", "text").union(odd.select(F.col("doc_id") + 100_000, "text"))
     rows = sorted(both.collect(), key=lambda r: r.doc_id)
