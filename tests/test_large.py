@@ -1,5 +1,6 @@
 """What keeps queries whole on large tables: pairs are not shuffled, copies are counted and not expanded."""
 
+import datetime
 import re
 
 import numpy as np
@@ -133,3 +134,12 @@ def test_model_grids_read_a_table(spark):
     for name in ("evd_cdf_grid", "evd_pdf_grid"):
         df = QUERIES[name](spark, SF)
         assert df.inputFiles() and df.count() == table(spark, SF, "events").count()
+
+
+def test_pairs_of_all_classes_are_counted(spark):
+    rows = [(r.o_orderstatus, r.o_orderkey, float((r.o_orderdate.date() - datetime.date(1995, 1, 1)).days), r.o_totalprice / 1000) for r in table(spark, SF, "orders").collect()]
+    cls, (key, x, y) = np.array([r[0] for r in rows]), np.array([r[1:] for r in rows], float).T
+    p = ((key * 7919 % 1000 + 1) / 1000) ** 3
+    i, j = np.nonzero(p[:, None] * p * 0.1 * np.exp(-0.1 * (np.abs(x[:, None] - x) + np.abs(y[:, None] - y))) >= 0.01)
+    got = {(r.a_cls, r.quadrant): r.n for r in QUERIES["quadrant_rollup"](spark, SF).collect()}
+    assert got[(None, None)] == len(i) and {c: got[(c, None)] for c in "FOP"} == {c: int((cls[i] == c).sum()) for c in "FOP"}
