@@ -143,3 +143,4 @@ def test_pairs_of_all_classes_are_counted(spark):
     i, j = np.nonzero(p[:, None] * p * 0.1 * np.exp(-0.1 * (np.abs(x[:, None] - x) + np.abs(y[:, None] - y))) >= 0.01)
     got = {(r.a_cls, r.quadrant): r.n for r in QUERIES["quadrant_rollup"](spark, SF).collect()}
     assert got[(None, None)] == len(i) and {c: got[(c, None)] for c in "FOP"} == {c: int((cls[i] == c).sum()) for c in "FOP"}
+    assert sum(r.n for r in QUERIES["score_map"](spark, SF).collect()) == len(i) > int(((cls[i] != "O") & (cls[j] != "F")).sum())
