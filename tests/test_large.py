@@ -144,3 +144,13 @@ def test_pairs_of_all_classes_are_counted(spark):
     got = {(r.a_cls, r.quadrant): r.n for r in QUERIES["quadrant_rollup"](spark, SF).collect()}
     assert got[(None, None)] == len(i) and {c: got[(c, None)] for c in "FOP"} == {c: int((cls[i] == c).sum()) for c in "FOP"}
     assert sum(r.n for r in QUERIES["score_map"](spark, SF).collect()) == len(i) > int(((cls[i] != "O") & (cls[j] != "F")).sum())
+
+
+@pytest.mark.parametrize("name,workload", [("thr1d_nlj_events", "W1")])
+def test_nested_loops_meet_within_cells(spark, copied, name, workload):
+    w = WORKLOADS[workload]
+    plan = QUERIES[name](spark, copied)._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan
+    key = lambda df: sorted((r.a_id, r.b_id) for r in df.collect())
+    found = key(QUERIES[name](spark, copied))
+    assert found == key(threshold.nlj_join(*w.sides(spark, copied), w.params, w.tau(copied))) and len(found) >= 9 * 50
