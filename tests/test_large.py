@@ -146,7 +146,7 @@ def test_pairs_of_all_classes_are_counted(spark):
     assert sum(r.n for r in QUERIES["score_map"](spark, SF).collect()) == len(i) > int(((cls[i] != "O") & (cls[j] != "F")).sum())
 
 
-@pytest.mark.parametrize("name,workload", [("thr1d_nlj_events", "W1")])
+@pytest.mark.parametrize("name,workload", [("thr1d_nlj_events", "W1"), ("thr2d_nlj_events", "W2")])
 def test_nested_loops_meet_within_cells(spark, copied, name, workload):
     w = WORKLOADS[workload]
     plan = QUERIES[name](spark, copied)._jdf.queryExecution().executedPlan().toString()
