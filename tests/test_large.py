@@ -154,3 +154,26 @@ def test_nested_loops_meet_within_cells(spark, copied, name, workload):
     key = lambda df: sorted((r.a_id, r.b_id) for r in df.collect())
     found = key(QUERIES[name](spark, copied))
     assert found == key(threshold.nlj_join(*w.sides(spark, copied), w.params, w.tau(copied))) and len(found) >= 9 * 50
+
+
+def test_false_positives_of_faces_are_counted_not_made(spark, copied, monkeypatch):
+    a, b = WORKLOADS["W2"].sides(spark, SF)
+    params, tau = WORKLOADS["W2"].params, WORKLOADS["W2"].tau(SF)
+    made = threshold.face_join_unchecked(a, b, params, tau).groupBy("face").agg(F.count("*").alias("n"), F.count_if("false_positive").alias("bad"))
+    want = sorted(tuple(r) for r in made.collect())
+    assert sorted(tuple(r) for r in threshold.face_counts(a, b, params, tau).collect()) == want and len(want) == 4
+    assert sorted(tuple(r) for r in QUERIES["face_unchecked_false_positives"](spark, copied).collect()) == [(i, 9 * n, 9 * bad) for i, n, bad in want]
+    monkeypatch.setattr(threshold, "MOST_ROWS", 40)
+    assert sorted(tuple(r) for r in threshold.face_counts(a, b, params, tau).collect()) == want
+
+
+def test_counted_equals_brute_force():
+    r = np.random.default_rng(6)
+    xa, reach, xb = r.integers(0, 50, 300) / 10, r.integers(0, 30, 300) / 10, np.sort(r.integers(0, 50, 400) / 10)
+    west, at, east = kernels.windows(xa, reach, xb)
+    dx = xb - xa[:, None]
+    key, least, n = r.integers(0, 9, 400) * 1.0, r.integers(-1, 10, 300) * 1.0, r.integers(1, 4, 400)
+    for first, end, inside in ((west, at, (dx < 0) & (dx >= -reach[:, None])), (at, east, (dx >= 0) & (dx <= reach[:, None]))):
+        assert (end - first == inside.sum(1)).all()
+        assert (kernels.counted(key, n, first, end, least) == (inside & (key >= least[:, None])) @ n).all()
+    assert [len(w) for w in kernels.windows(xa, reach, xb[:0])] == [300] * 3
