@@ -177,3 +177,15 @@ def test_counted_equals_brute_force():
         assert (end - first == inside.sum(1)).all()
         assert (kernels.counted(key, n, first, end, least) == (inside & (key >= least[:, None])) @ n).all()
     assert [len(w) for w in kernels.windows(xa, reach, xb[:0])] == [300] * 3
+
+
+def test_best_of_blocks_apart_comes_from_few_points(spark):
+    params, r = ScoreParams(0.5), np.random.default_rng(8)
+    rows = {s: [(i, *map(float, r.uniform(0, 30, 2)), float(r.uniform(0.01, 1))) for i in range(1500)] for s in "ab"}
+    a, b = (blocks.grid_split(spark.createDataFrame(rows[s], f"{s}_id long, {s}0 double, {s}1 double, {s}_p double"), s, 2, (10.0, 15.0) if s == "a" else (12.0, 11.0)) for s in "ab")
+    pairs = blocks.bounded_pairs(blocks.summarize(a, "a", 2), blocks.summarize(b, "b", 2), 2, params)
+    met = blocks._pairs_of_l1(a, b, pairs, 2, params)
+    assert met.count() < 2500 < 1500 * 1500  # of all the pairs of points
+    got = {(r.a_block, r.b_block): r.s_max for r in blocks.true_best(a, b, pairs, 2, params).collect()}
+    want = {(r.a_block, r.b_block): r.s for r in scored(a.crossJoin(b), 2, params).groupBy("a_block", "b_block").agg(F.max("score").alias("s")).collect()}
+    assert got == pytest.approx(want, rel=1e-12) and len(got) == len(want) == 54
