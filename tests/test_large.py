@@ -189,3 +189,9 @@ def test_best_of_blocks_apart_comes_from_few_points(spark):
     got = {(r.a_block, r.b_block): r.s_max for r in blocks.true_best(a, b, pairs, 2, params).collect()}
     want = {(r.a_block, r.b_block): r.s for r in scored(a.crossJoin(b), 2, params).groupBy("a_block", "b_block").agg(F.max("score").alias("s")).collect()}
     assert got == pytest.approx(want, rel=1e-12) and len(got) == len(want) == 54
+
+
+def test_fit_over_blocks_needs_no_thinned_blocks(spark, copied, monkeypatch):
+    monkeypatch.setattr(blocks, "undominated", None)
+    once, thrice = (QUERIES["evd_fit_blocks"](spark, d).first() for d in (SF, copied))
+    assert tuple(once) == pytest.approx(tuple(thrice)) and once.kappa != 0
