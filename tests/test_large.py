@@ -195,3 +195,15 @@ def test_fit_over_blocks_needs_no_thinned_blocks(spark, copied, monkeypatch):
     monkeypatch.setattr(blocks, "undominated", None)
     once, thrice = (QUERIES["evd_fit_blocks"](spark, d).first() for d in (SF, copied))
     assert tuple(once) == pytest.approx(tuple(thrice)) and once.kappa != 0
+
+
+def test_percentiles_are_made_where_enough_pixels_reach(spark):
+    r = np.random.default_rng(3)
+    pixels = lambda n: [(float(x), float(y), float(w)) for x, y, w in r.uniform(0, 6, (n, 3)) / (1, 1, 6)]
+    a = ObjectSet(spark.createDataFrame([(i, 0.9, pixels(1 + i % 5)) for i in range(40)], "id long, p double, mask array<struct<x:double,y:double,q:double>>"))
+    params, every = ScoreParams(0.5), spark.createDataFrame([(i, j) for i in range(40) for j in range(40)], "a_id long, b_id long")
+    for q in (0.0, 0.5, 0.9, 1.0):
+        want = {(r.a_id, r.b_id): r.score for r in objects.object_score(a, a, params, every, "percentile", q).where("score >= 0.1").collect()}
+        some = {(r.a_id, r.b_id) for r in objects.enough_pixels(a, a, params, 0.1, q).collect()}
+        assert want.keys() <= some and len(some) < 1600
+        assert want and {(r.a_id, r.b_id): r.score for r in objects.object_threshold_join(a, a, params, 0.1, "percentile", q).collect()} == want
